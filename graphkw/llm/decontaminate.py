@@ -105,16 +105,25 @@ def original_spans(text: str, ranges: list[tuple[int, int]]) -> list[tuple[int,
 FOUND = "doc_id long, n_words long, ranges array<struct<first:int,last:int>>, items array<string>, spans array<struct<start:int,end:int>>"
 
 
+def _shipped(benchmark: DataFrame, block_bytes: int) -> list:
+    """(key, broadcast items) per block."""
+    sc = benchmark.sparkSession.sparkContext
+    return [(hashlib.sha256(repr(b).encode()).hexdigest(), sc.broadcast(b)) for b in item_blocks(benchmark, block_bytes)]
+
+
+def _matchers(blocks: list, size: int) -> list[Matcher]:
+    return [worker_cache(f"decontaminate:{key}:{size}", lambda b=b: Matcher(b.value, size)) for key, b in blocks]
+
+
 def contamination(documents: DataFrame, benchmark: DataFrame, size: int = WINDOW, block_bytes: int = BLOCK_BYTES) -> DataFrame:
     """One row per document: its words, covered word ranges, item ids and spans in the original text."""
     common.tuned(documents.sparkSession)
-    sc = documents.sparkSession.sparkContext
-    blocks = [(hashlib.sha256(repr(b).encode()).hexdigest(), sc.broadcast(b)) for b in item_blocks(benchmark, block_bytes)]
+    blocks = _shipped(benchmark, block_bytes)
 
     def run(batches):
         import pyarrow as pa
 
-        matchers = [worker_cache(f"decontaminate:{key}:{size}", lambda b=b: Matcher(b.value, size)) for key, b in blocks]
+        matchers = _matchers(blocks, size)
         pair = lambda a, b: pa.list_(pa.struct([(a, pa.int32()), (b, pa.int32())]))
         for b in batches:
             out: tuple[list, ...] = ([], [], [], [])
@@ -123,17 +132,32 @@ def contamination(documents: DataFrame, benchmark: DataFrame, size: int = WINDOW
                 folded = _folded(words)
                 hits = [h for m in matchers for h in m.hits(folded)]
                 ranges = hit_words(folded, hits)
-                spans = original_spans(text, ranges)
                 out[0].append(len(words))
                 out[1].append([{"first": x, "last": y - 1} for x, y in ranges])
                 out[2].append(sorted({i for h in hits for i in h[2] if i is not None}))
-                out[3].append([{"start": x, "end": y} for x, y in spans])
+                out[3].append([{"start": x, "end": y} for x, y in original_spans(text, ranges)])
             yield pa.RecordBatch.from_arrays([b.column(0), pa.array(out[0], pa.int64()), pa.array(out[1], pair("first", "last")), pa.array(out[2], pa.list_(pa.string())), pa.array(out[3], pair("start", "end"))], names=["doc_id", "n_words", "ranges", "items", "spans"])
 
     src = documents.select(F.col("doc_id").cast("long").alias("doc_id"), F.coalesce("text", F.lit("")).alias("text"))
     return src.mapInArrow(run, FOUND)
 
 
+def drop_contaminated(documents: DataFrame, benchmark: DataFrame, size: int = WINDOW, block_bytes: int = BLOCK_BYTES) -> DataFrame:
+    """The documents without any hit, all columns as they were."""
+    common.tuned(documents.sparkSession)
+    blocks, at = _shipped(benchmark, block_bytes), documents.columns.index("text")
+
+    def run(batches):
+        import pyarrow as pa
+
+        matchers = _matchers(blocks, size)
+        for b in batches:
+            folded = [_folded(fold_words(t)) for t in b.column(at).to_pylist()]
+            yield b.filter(pa.array([not any(m.hits(f) for m in matchers) for f in folded], pa.bool_()))
+
+    return documents.mapInArrow(run, documents.schema)
+
+
 def contamination_report(documents: DataFrame, benchmark: DataFrame) -> DataFrame:
     """doc_id, n_words, n_hit, n_items, items_sha256, contaminated."""
     hit = F.aggregate("ranges", F.lit(0).cast("long"), lambda a, r: a + (r["last"] - r["first"] + 1))

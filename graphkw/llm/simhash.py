@@ -20,7 +20,7 @@ from __future__ import annotations
 
 from itertools import combinations
 
-from pyspark.sql import DataFrame
+from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
 from graphkw.llm import common
@@ -212,3 +212,15 @@ def near_duplicate_report(documents: DataFrame) -> DataFrame:
     """doc_id, fingerprint (16 lowercase hex digits), component_id."""
     found = near_duplicates(documents)
     return found.select("doc_id", F.lower(F.lpad(F.hex("fp"), 16, "0")).alias("fingerprint"), "component_id")
+
+
+def keep_one(documents: DataFrame) -> DataFrame:
+    """One row of each group of near duplicates (least doc_id; of rows with one id, the least text); columns as they were.
+
+    Rows without a doc_id cannot be told apart and stay.
+    """
+    found = near_duplicates(documents.where("doc_id is not null"))
+    keep = found.where("doc_id = component_id").select("doc_id").distinct()
+    rest = documents.where("doc_id is not null").join(keep, "doc_id", "left_semi")
+    first = rest.withColumn("nth", F.row_number().over(Window.partitionBy("doc_id").orderBy(F.xxhash64("text"), "text"))).where("nth = 1")
+    return first.select(*documents.columns).unionByName(documents.where("doc_id is null"))
