@@ -223,11 +223,16 @@ def cover(p: Phrases, ids, verdicts, windows, n: int):
     whole = first < doc
     starts, stops = [p.first[known[whole]]], [p.last[known[whole]] + WINDOW]
     mine = ask & ~whole
-    if mine.any() and len(windows[0]):
+    if mine.any():
         at, owner = _windows(p, known[mine])
-        h = p.hashes(at, WINDOW)
-        k = np.minimum(np.searchsorted(windows[0], h), len(windows[0]) - 1)
-        hit = (windows[0][k] == h) & (windows[1][k] < doc[mine][owner])
+        own = doc[mine][owner]
+        distinct, where = np.unique(p.hashes(at, WINDOW), return_inverse=True)
+        least = np.full(len(distinct), NULL_ID)
+        np.minimum.at(least, where, own)  # first document here; the answers tell of earlier ones elsewhere
+        if len(windows[0]):
+            k = np.minimum(np.searchsorted(windows[0], distinct), len(windows[0]) - 1)
+            least = np.where(windows[0][k] == distinct, np.minimum(least, windows[1][k]), least)
+        hit = least[where] < own
         starts.append(at[hit])
         stops.append(at[hit] + WINDOW)
     step = np.bincount(np.concatenate(starts), minlength=n + 1) - np.bincount(np.concatenate(stops), minlength=n + 1)

@@ -9,7 +9,8 @@ hinge loss; a logistic link turns margins into scores.
 
 Training reads a bounded sample of labelled documents (``SAMPLE`` per label, least id hashes); scoring
 reads every whole text. Words are white-space tokens without their non-letters, letter runs inside
-tokens, and runs of spaced single letters; tokens over 24 letters are cut into overlapping windows.
+tokens, and runs of spaced single letters; each stands for its beginnings of five and twelve letters, and
+tokens over 24 letters are cut into overlapping windows first.
 
 Edge cases: null and empty texts score as documents without words; labels that are null are not used,
 of repeated labels the largest counts; without both labels every score is 0.0.
@@ -29,7 +30,13 @@ from graphkw.llm.common import worker_cache
 SAMPLE = 6000
 LANDMARKS, BACKGROUND = 120, 8
 LENGTH, DECAY, WIDTH = 3, 0.6, 24
-CUT, SHARED = 0.55, 0.6
+#: Letters of a word that its strings hold: the stem a word begins with, and nearly all words whole.
+HEADS = (5, 12)
+CUT, SHARED = 0.55, 0.7
+#: The normalised kernel is raised to this power (still a kernel), so that near misses weigh little.
+POWER = 4
+#: A landmark this near to one already chosen is passed over.
+TOO_NEAR = 0.92
 THRESHOLD = 0.7
 KNOWN_PIECES = 400_000
 
@@ -41,7 +48,7 @@ def words_of(text: str) -> set[str]:
 
 
 def letters_of(piece: str) -> list[str]:
-    """The letter strings a token stands for, each at most ``WIDTH`` long."""
+    """The letter strings a token stands for: its letter runs, their beginnings of ``HEADS`` letters, marked by ``^``."""
     if piece.isalpha():
         runs = [piece]
     else:
@@ -50,11 +57,9 @@ def letters_of(piece: str) -> list[str]:
             runs.append("".join(runs))
     out = []
     for r in runs:
-        if len(r) <= WIDTH:
-            out.append(r)
-        else:
-            out += [r[i : i + WIDTH] for i in range(0, len(r) - WIDTH // 2, WIDTH // 2)]
-    return [r for r in out if len(r) >= LENGTH]
+        cut = [r] if len(r) <= WIDTH else [r[i : i + WIDTH] for i in range(0, len(r) - WIDTH // 2, WIDTH // 2)]
+        out += ["^" + c[:n] for c in cut for n in HEADS if n == HEADS[0] or len(c) > HEADS[0]]
+    return [r for r in out if len(r) > LENGTH]
 
 
 def codes(words: list[str]):
@@ -123,7 +128,7 @@ class Kernel:
                     self_[need] = raw_kernel(c[need], c[need])
                 got = raw_kernel(c[at], t) / np.sqrt(np.maximum(self_[at] * self.self_[k], 1e-20))
                 for i in np.flatnonzero(got >= CUT):
-                    out.setdefault(part[at[i]], []).append((k, float(got[i])))
+                    out.setdefault(part[at[i]], []).append((k, float(got[i]) ** POWER))
         return out
 
 
@@ -184,12 +189,31 @@ def choose_landmarks(sample: DataFrame) -> list[str]:
     df = sample.select("text", "toxic").mapInArrow(explode, "word string, toxic int").groupBy("word").agg(F.sum("toxic").alias("t"), F.sum(1 - F.col("toxic")).alias("c"))
     odds = (F.col("t") + 0.1) / n[1] / ((F.col("c") + 0.5) / n[0])
     told = df.where(F.col("t") >= 2).withColumn("gain", F.col("t") * F.log(odds)).where(odds > 4)
-    out = [r["word"] for r in told.orderBy(F.desc("gain"), "word").limit(LANDMARKS).collect()]
-    usual = [r["word"] for r in df.where(F.length("word") > 4).orderBy(F.desc("c"), "word").limit(BACKGROUND).collect()]
-    return list(dict.fromkeys(out + usual))
+    out = [r["word"] for r in told.orderBy(F.desc("gain"), "word").limit(3 * LANDMARKS).collect()]
+    usual = [r["word"] for r in df.where(F.length("word") > 5).orderBy(F.desc("c"), "word").limit(BACKGROUND).collect()]
+    return list(dict.fromkeys(usual + out))
 
 
-def fit_svm(x, y, cost: float = 10.0, steps: int = 60):
+def landmark_kernel(k: Kernel):
+    import numpy as np
+
+    mm = np.eye(len(k.landmarks))
+    for i, c in enumerate(k.codes):
+        for j in range(i):
+            mm[i, j] = mm[j, i] = raw_kernel(c, k.codes[j])[0] / np.sqrt(k.self_[i] * k.self_[j])
+    return mm**POWER
+
+
+def spread(landmarks: list[str]) -> list[str]:
+    """The landmarks in their order, without those too near to an earlier one; at most LANDMARKS + BACKGROUND."""
+    mm, kept = landmark_kernel(Kernel(landmarks)), []
+    for i in range(len(landmarks)):
+        if all(mm[i, j] < TOO_NEAR**POWER for j in kept):
+            kept.append(i)
+    return [landmarks[i] for i in kept[: LANDMARKS + BACKGROUND]]
+
+
+def fit_svm(x, y, cost: float = 1.0, steps: int = 60):
     """Squared-hinge linear SVM by Newton steps on the active set; classes weigh alike. Returns (w, b)."""
     import numpy as np
 
@@ -241,15 +265,12 @@ def train(documents: DataFrame, labels: DataFrame, sample: int = SAMPLE) -> dict
             x = made.rows(b.column(0).to_pylist())
             yield pa.RecordBatch.from_arrays([b.column(1), pa.array(list(x), pa.list_(pa.float32()))], names=["toxic", "x"])
 
+    landmarks = spread(landmarks)
     got = rows.select("text", "toxic").mapInArrow(features, "toxic int, x array<float>").toPandas()  # at most 2 * sample rows
     common.forget(rows)
     x, y = np.array(got["x"].tolist(), np.float64), got["toxic"].to_numpy().astype(np.float64)
     k = Kernel(landmarks)
-    mm = np.eye(len(landmarks))
-    for i, c in enumerate(k.codes):
-        for j in range(i):
-            mm[i, j] = mm[j, i] = raw_kernel(c, k.codes[j])[0] / np.sqrt(k.self_[i] * k.self_[j])
-    value, vector = np.linalg.eigh(mm)
+    value, vector = np.linalg.eigh(landmark_kernel(k))
     nystroem = (vector / np.sqrt(np.maximum(value, 0) + 0.05)) @ vector.T
     w, b = fit_svm(x @ nystroem, y)
     raw = nystroem @ w
