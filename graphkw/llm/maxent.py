@@ -32,7 +32,7 @@ CLASSES = HEAD + TAIL
 #: Rows of the weight table for each feature.
 ROWS = (4096, 2048, 8192, CLASSES, CLASSES)
 BIAS = sum(ROWS)
-ROUNDS, RATE, PRIOR, START = 3, 0.5, 20.0, 0.35
+ROUNDS, RATE, PRIOR, START = 4, 0.3, 200.0, 0.3
 BATCH = 8192
 CHUNK = 512  # weight rows that travel together
 MOST_TASKS = 512
@@ -134,7 +134,7 @@ def sum_counts(pdf):
     for r, block, x in zip(pdf["range"], pdf["block"], hs):
         rows.append((r, block, c[where[at : at + len(x)]].astype("<u8").tobytes(), None, None, None, None))
         at += len(x)
-    best = np.lexsort((h, -c))[:HEAD]
+    best = np.union1d(np.lexsort((h, -c))[:HEAD], np.flatnonzero(h == np.uint64(END)))  # the end mark always has a class of its own
     top = [{"h": int(h[i].astype(np.int64)), "c": int(c[i]), "k": int(k[i])} for i in best if c[i] > 0]
     seen = c > 0
     rows.append((int(pdf["range"].iloc[0]), -1, None, int(c.sum()), np.bincount(k[seen], minlength=TAIL).tolist(), np.bincount(k, weights=c, minlength=TAIL).astype(np.int64).tolist(), top))
@@ -148,7 +148,8 @@ def corpus_totals(counted: DataFrame) -> dict:
     t = counted.where("block = -1")
     add = lambda name, i: F.coalesce(F.sum(F.col(name)[i]), F.lit(0)).alias(f"{name}{i}")
     s = t.agg(F.coalesce(F.sum("n"), F.lit(0)).alias("n"), *(add(x, i) for x in "vm" for i in range(TAIL))).first()
-    top = t.select(F.inline("top")).orderBy(F.desc("c"), "h").limit(HEAD).collect()
+    end = END - (1 << 64)
+    top = t.select(F.inline("top")).orderBy(F.desc(F.col("h") == end), F.desc("c"), "h").limit(HEAD).collect()
     v, m = (np.array([s[f"{x}{i}"] for i in range(TAIL)], np.float64) for x in "vm")
     words = int(v.sum())
     for r in top:
@@ -157,7 +158,7 @@ def corpus_totals(counted: DataFrame) -> dict:
     h = np.array([r["h"] for r in top], np.int64).view(np.uint64)
     order = np.argsort(h)
     head = (h[order], order.astype(np.int64))
-    end = next((i for i, r in enumerate(top) if r["h"] & (1 << 64) - 1 == END), HEAD)
+    end = next((i for i, r in enumerate(top) if r["h"] == end), HEAD)
     return {"n": int(s["n"]), "v": words, "tail_v": v, "tail_m": m, "head": head, "end": end}
 
 
