@@ -1,0 +1,8 @@
+"""Top-K keyword search over large weighted graphs, on Spark."""
+
+import sys
+
+from pyspark import cloudpickle
+
+# Executors need not have this package installed: its functions travel by value.
+cloudpickle.register_pickle_by_value(sys.modules[__name__])
