@@ -7,7 +7,7 @@ table, so lineage stays flat and a lost executor costs one round at most.
 
 from __future__ import annotations
 
-from pyspark.sql import DataFrame
+from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
 from graphkw.functions.keys import slot_bit
@@ -101,3 +101,27 @@ def tree_topk(graph, queries: DataFrame, k: int, bound: int | None = None) -> Da
     states = steiner_states(graph.arcs, match_slots(graph.keywords, queries), bound)
     full = states.join(F.broadcast(full_masks(queries)), "qid").where("mask = full")
     return rank_answers(full.select("qid", F.col("node").alias("root"), F.col("cost").alias("score"), "depth"), k)
+
+
+def match_topk(arcs: DataFrame, keywords: DataFrame, queries: DataFrame, k: int, limit: int) -> DataFrame:
+    """Answers told apart by root and keyword nodes together, within a reach; score is the sum of distances.
+
+    Distances are kept per keyword node. Slots are joined one at a time at their root, and after each join
+    a query keeps the k best partial matches of a root, which the rest of the match cannot reorder.
+    """
+    seeds = match_slots(keywords, queries).withColumnRenamed("node", "source")
+    dist = relax(arcs, seeds.select("source", F.col("source").alias("node"), F.lit(0).cast("long").alias("dist")).distinct(), ("source",), limit)
+    per = settle(seeds.join(dist, "source").select("qid", "slot", F.col("node").alias("root"), "source", "dist"), "match")
+    sizes = {r["qid"]: r["m"] for r in full_masks(queries).collect()}
+    part = per.where("slot = 0").select("qid", "root", F.col("dist").alias("score"), F.col("dist").alias("depth"), F.col("source").alias("matched"))
+    best = Window.partitionBy("qid", "root").orderBy("score")
+    done = None
+    for s in range(max(sizes.values())):
+        if s:
+            nxt = per.where(F.col("slot") == s).select("qid", "root", "source", "dist")
+            part = part.join(nxt, ["qid", "root"]).select("qid", "root", (F.col("score") + F.col("dist")).alias("score"), F.greatest("depth", "dist").alias("depth"), F.concat_ws(",", "matched", "source").alias("matched"))
+        part = part.withColumn("nth", F.rank().over(best)).where(F.col("nth") <= k).drop("nth") if s else part
+        whole = part.where(F.col("qid").isin([q for q, m in sizes.items() if m == s + 1]))
+        done = whole if done is None else done.unionByName(whole)
+    order = Window.partitionBy("qid").orderBy("score", "depth", "root", "matched")
+    return done.withColumn("rank", F.row_number().over(order)).where(F.col("rank") <= k).select("qid", "rank", "root", "score", "depth", "matched")
