@@ -65,7 +65,9 @@ def flag_shared(pdf):
     values = [np.pad(f, ((0, 0), (0, 3))).view("<u8").ravel() for f in five]
     distinct, times = np.unique(np.concatenate(values), return_counts=True)
     shared = distinct[times > 1]
-    out = [np.packbits(np.isin(v, shared, assume_unique=False)).tobytes() for v in values]
+    if not len(shared):
+        shared = np.array([np.iinfo(np.uint64).max], np.uint64)  # beyond any 40-bit value
+    out = [np.packbits(shared[np.minimum(np.searchsorted(shared, v), len(shared) - 1)] == v).tobytes() for v in values]
     return _rows(list(zip(pdf["range"], pdf["block"], out)))
 
 
