@@ -2,6 +2,8 @@
 
 from __future__ import annotations
 
+import re
+
 E10 = 10_000_000_000  # packs (cost, depth) into one comparable number
 
 
@@ -112,8 +114,15 @@ q as (select qid, slot, kw from sl where slot < {m} and qid in (select qid from
 m as (select qid, count(*) m, bit_or(1 << slot) full_mask from q group by 1)"""
 
 
+#: Tables that recursive terms read again and again; DuckDB would otherwise inline their definitions.
+KEPT = ("edges", "arcs", "kws", "nodes", "cores", "barcs", "q", "m")
+
+
 def sql(*ctes: str, body: str) -> str:
-    return "with recursive " + ",\n".join(ctes) + "\n" + body
+    text = ",\n".join(ctes)
+    for name in KEPT:
+        text = re.sub(rf"(^|[\s,]){name}(\([a-z, ]*\))? as \(", lambda m: m[0].replace(" as (", " as materialized ("), text)
+    return "with recursive " + text + "\n" + body
 
 
 ANSWERS = "select qid, cast(rank as integer) rank, root, score, depth from ans"
