@@ -14,7 +14,7 @@ from graphkw.functions.keys import display_weight
 from graphkw.model import AnnotatedGraph, describe_graph, match_slots, queries_from
 from graphkw.operators import blocks, growth, halo, measures, overlap, rank, relax, threshold
 from graphkw.plans.scratch import settle
-from graphkw.sources import graphs
+from graphkw.sources import graphs, markup
 from graphkw.sources.tables import load_table
 
 K = 5
@@ -93,6 +93,11 @@ def g6_edges(spark, sf):
     return graphs.thread_graph(load_table(spark, sf, "conversations"), load_table(spark, sf, "documents")).edges
 
 
+@registered()
+def g4_elements(spark, sf):
+    return markup.elements(load_table(spark, sf, "pages")).select("page_id", "pos", "parent", "tag", "href")
+
+
 @registered()
 def g7_edges(spark, sf):
     return graphs.vector_graph(load_table(spark, sf, "embeddings")).edges
