@@ -67,10 +67,10 @@ def unpack_block(ids: bytes, ends: bytes, data: bytes):
     return np.frombuffer(ids, "<i8"), np.frombuffer(ends, "<i8"), raw
 
 
-def range_bits(blocks: DataFrame) -> int:
+def range_bits(blocks: DataFrame, range_bytes: int = RANGE_BYTES) -> int:
     """log2 of the number of hash ranges for these blocks."""
     total = blocks.agg(F.sum("size")).first()[0] or 0
-    return min(MOST_BITS, max(1, (total // RANGE_BYTES).bit_length()))
+    return min(MOST_BITS, max(1, (total // range_bytes).bit_length()))
 
 
 def cut_by_range(hashes, bits: int):

@@ -23,6 +23,8 @@ from graphkw.llm import common
 from graphkw.llm.blocks import NULL_ID, cut_by_range, range_bits, release, unpack_block, write_blocks
 from graphkw.llm.phrases import WINDOW, Phrases
 
+#: Raw bytes of text behind one hash range: bounds what one group holds in a Python worker.
+RANGE_BYTES = 6 << 20
 SENT = "range int, block long, payload binary"
 REPORT = "doc_id long, n_bytes long, n_removed long, n_spans long, kept_sha256 string, spans array<struct<start:int,end:int>>"
 
@@ -271,7 +273,7 @@ def repeated_bytes(documents: DataFrame) -> DataFrame:
     """One row per document: bytes, removed bytes, maximal removed runs, digest of what is kept, the runs."""
     spark = documents.sparkSession
     blocks = write_blocks(documents)
-    bits = range_bits(blocks)
+    bits = range_bits(blocks, RANGE_BYTES)
     by = lambda df, key: df.groupBy(key)
     flags = common.written(by(send_triggers(blocks, bits), "range").applyInPandas(flag_shared, SENT), "repeat_flags")
     release(spark)
