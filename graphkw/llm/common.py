@@ -17,6 +17,8 @@ from pyspark.sql import functions as F
 
 cloudpickle.register_pickle_by_value(graphkw)
 
+#: Run-time setting: a query's shuffle files go when it ends, not when the driver next collects garbage.
+DROP_SHUFFLES = "spark.sql.classic.shuffleDependency.fileCleanup.enabled"
 #: Rows in one Arrow batch: bounds a Python worker's memory when texts are long.
 BATCH_ROWS = 1000
 
@@ -48,7 +50,12 @@ def written(df: DataFrame, name: str) -> DataFrame:
     """Write ``df`` to the shared folder and read it again: cuts lineage, survives lost executors."""
     spark = df.sparkSession
     path = scratch_path(spark, name)
-    df.write.option("compression", "zstd").parquet(path)
+    before = spark.conf.get(DROP_SHUFFLES)
+    spark.conf.set(DROP_SHUFFLES, "true")
+    try:
+        df.write.option("compression", "zstd").parquet(path)
+    finally:
+        spark.conf.set(DROP_SHUFFLES, before)
     out = spark.read.schema(df.schema).parquet(path)
     out.scratch_path = path
     return out

@@ -20,7 +20,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from graphkw.llm import common
-from graphkw.llm.blocks import NULL_ID, cut_by_range, range_bits, release, unpack_block, write_blocks
+from graphkw.llm.blocks import NULL_ID, cut_by_range, range_bits, unpack_block, write_blocks
 from graphkw.llm.phrases import WINDOW, Phrases
 
 #: Raw bytes of text behind one hash range: bounds what one group holds in a Python worker.
@@ -271,19 +271,15 @@ def report(left, right):
 
 def repeated_bytes(documents: DataFrame) -> DataFrame:
     """One row per document: bytes, removed bytes, maximal removed runs, digest of what is kept, the runs."""
-    spark = documents.sparkSession
     blocks = write_blocks(documents)
     bits = range_bits(blocks, RANGE_BYTES)
     by = lambda df, key: df.groupBy(key)
     flags = common.written(by(send_triggers(blocks, bits), "range").applyInPandas(flag_shared, SENT), "repeat_flags")
-    release(spark)
     sent = by(blocks, "block").cogroup(by(flags, "block")).applyInPandas(send_phrases(bits), SENT)
     verdicts = common.written(by(sent, "range").applyInPandas(judge_phrases, SENT), "repeat_phrases")
     common.forget(flags)
-    release(spark)
     asked = by(blocks, "block").cogroup(by(verdicts, "block")).applyInPandas(send_windows(bits), SENT)
     windows = common.written(by(asked, "range").applyInPandas(judge_windows, SENT), "repeat_windows")
-    release(spark)
     both = verdicts.withColumn("kind", F.lit(0)).unionByName(windows.withColumn("kind", F.lit(1)))
     return by(blocks, "block").cogroup(by(both, "block")).applyInPandas(report, REPORT)
 
