@@ -7,8 +7,13 @@ from pyspark.sql import functions as F
 
 from graphkw.functions.keys import edge_weight, words
 from graphkw.model import AnnotatedGraph
+from graphkw.plans.scratch import settle
 from graphkw.sources.tables import load_table
 
+#: Vectors in a packed block, and the session's setting for rows in an Arrow batch.
+VECTORS = 4096
+BATCH = "spark.sql.execution.arrow.maxRecordsPerBatch"
+
 
 def _weighted(pairs: DataFrame, seed: str = "") -> DataFrame:
     """Distinct canonical edges of (x, y) pairs, weighted."""
@@ -101,22 +106,83 @@ def thread_graph(conversations: DataFrame, documents: DataFrame) -> AnnotatedGra
     return AnnotatedGraph(nodes, _weighted(pairs), kws)
 
 
-def similar_pairs(vectors: DataFrame, k: int = 8, planes: int = 3) -> DataFrame:
-    """(x, y, cosine): each vector's k nearest inside its bucket, the signs of its first ``planes`` components.
+def _packed(vectors: DataFrame, size: int) -> DataFrame:
+    """block, ids (long), e (float): about ``size`` vectors in a row, ids ascending. Null ids and vectors are left out."""
+    v = vectors.where("vec_id is not null and embedding is not null").select(F.col("vec_id").cast("long").alias("vec_id"), F.col("embedding").cast("array<float>").alias("e"))
+    blocks = max(1, -(-v.count() // size))
+
+    def pack(pdf):
+        import numpy as np
+        import pandas as pd
+
+        pdf = pdf.sort_values("vec_id")
+        return pd.DataFrame([(int(pdf["block"].iloc[0]), pdf["vec_id"].to_numpy(np.int64).tobytes(), np.stack(pdf["e"].to_list()).astype(np.float32).tobytes())], columns=["block", "ids", "e"])
+
+    return v.withColumn("block", F.pmod(F.xxhash64("vec_id"), F.lit(blocks))).groupBy("block").applyInPandas(pack, "block long, ids binary, e binary")
+
+
+def similar_pairs(vectors: DataFrame, k: int = 8, size: int = VECTORS) -> DataFrame:
+    """(x, y, cosine): each vector's k nearest among all others; of equal cosines (12 decimals) the least id.
 
-    Pairs are made by an equi-join on the bucket; raise ``planes`` as the table grows so buckets keep their size.
+    Every block of vectors meets every other as two packed rows; a task keeps the best k of a block's
+    vectors while that block stays, so few rows leave it. A zero vector has cosine 0 with all.
     """
-    v = vectors.select("vec_id", F.transform("embedding", lambda x: x.cast("double")).alias("e"))
-    dot = lambda a, b: F.aggregate(F.zip_with(a, b, lambda x, y: x * y), F.lit(0.0), lambda s, x: s + x)
-    v = v.withColumns({"norm": F.sqrt(dot(F.col("e"), F.col("e"))), "bucket": F.concat(*(F.when(F.col("e")[i] > 0, "1").otherwise("0") for i in range(planes)))})
-    a, b = v.select(F.col("vec_id").alias("i"), F.col("e").alias("ea"), F.col("norm").alias("na"), "bucket"), v.select(F.col("vec_id").alias("j"), F.col("e").alias("eb"), F.col("norm").alias("nb"), "bucket")
-    near = a.join(b, "bucket").where("i <> j").withColumn("cosine", dot(F.col("ea"), F.col("eb")) / (F.col("na") * F.col("nb")))
+    def best(batches):
+        import numpy as np
+        import pyarrow as pa
+
+        def opened(ids, e):
+            i = np.frombuffer(ids, np.int64)
+            x = np.frombuffer(e, np.float32).reshape(len(i), -1).astype(np.float64)
+            n = np.sqrt((x * x).sum(1, keepdims=True))
+            return i, x / np.where(n > 0, n, 1)
+
+        def first(row, j, c):
+            order = np.lexsort((j, -c, row))
+            row, j, c = row[order], j[order], c[order]
+            start = np.flatnonzero(np.r_[True, row[1:] != row[:-1]][: len(row)])
+            nth = np.arange(len(row)) - np.repeat(start, np.diff(np.r_[start, len(row)]))
+            return row[nth < k], j[nth < k], c[nth < k]
+
+        def out():
+            row, j, c = held
+            return pa.RecordBatch.from_arrays([pa.array(i[row]), pa.array(j), pa.array(c)], names=["i", "j", "cosine"])
+
+        now, held = None, None
+        for b in batches:
+            for at in range(b.num_rows):
+                block, ids, e, other_ids, other_e = (b.column(n)[at].as_py() for n in ("block", "ids", "e", "other_ids", "other_e"))
+                if block != now:
+                    if now is not None:
+                        yield out()
+                    now, (i, x), held = block, opened(ids, e), (np.zeros(0, np.int64), np.zeros(0, np.int64), np.zeros(0))
+                o, y = opened(other_ids, other_e)
+                for lo in range(0, len(i), 512):
+                    c = np.round(x[lo : lo + 512] @ y.T, 12)
+                    c[i[lo : lo + 512, None] == o[None, :]] = -np.inf
+                    least = np.partition(c, -k, axis=1)[:, -k, None] if len(o) > k else -np.inf
+                    row, col = np.nonzero((c >= least) & (c > -np.inf))
+                    row, j, c = first(row + lo, o[col], c[row, col])
+                    held = tuple(np.concatenate(z) for z in zip(held, (row, j, c)))
+                held = first(*held)
+        if now is not None:
+            yield out()
+
+    spark = vectors.sparkSession
+    packed = settle(_packed(vectors, size), "vectors")
+    pairs = packed.repartition("block").crossJoin(packed.select(F.col("ids").alias("other_ids"), F.col("e").alias("other_e")))
+    before = spark.conf.get(BATCH)
+    spark.conf.set(BATCH, "8")  # a pair of blocks is a few MB
+    try:
+        near = settle(pairs.mapInArrow(best, "i long, j long, cosine double"), "near_vectors")
+    finally:
+        spark.conf.set(BATCH, before)
     top = Window.partitionBy("i").orderBy(F.desc("cosine"), "j")
     return near.withColumn("nth", F.row_number().over(top)).where(F.col("nth") <= k).select(F.concat(F.lit("q"), F.col("i")).alias("x"), F.concat(F.lit("q"), F.col("j")).alias("y"), "cosine")
 
 
-def vector_graph(vectors: DataFrame, k: int = 8, planes: int = 3) -> AnnotatedGraph:
-    pairs = similar_pairs(vectors, k, planes)
+def vector_graph(vectors: DataFrame, k: int = 8) -> AnnotatedGraph:
+    pairs = similar_pairs(vectors, k)
     w = F.greatest(F.lit(1), F.least(F.lit(1_000_000), F.round((1 - F.col("cosine")) * 500_000))).cast("long")
     edges = pairs.select(F.least("x", "y").alias("a"), F.greatest("x", "y").alias("b"), w.alias("w")).groupBy("a", "b").agg(F.min("w").alias("w"))
     q = F.concat(F.lit("q"), F.col("vec_id"))

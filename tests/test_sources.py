@@ -3,7 +3,7 @@ import re
 from graphkw.model import check_graph, queries_from
 from graphkw.operators import halo, overlap
 from graphkw.sources import artifacts, markup
-from graphkw.sources.graphs import toy_graph
+from graphkw.sources.graphs import similar_pairs, toy_graph
 from graphkw.streaming import feeds
 from pyspark.sql import functions as F
 
@@ -38,3 +38,17 @@ def test_stream_equals_batch(spark, tmp_path):
     q.stop()
     batch = feeds.user_day_edges(events.withColumn("ts", F.col("ts").cast("timestamp")))
     assert sorted(map(tuple, spark.table("fed").collect())) == sorted(map(tuple, batch.collect()))
+
+
+def test_nearest_vectors_are_exact(spark):
+    import numpy as np
+
+    rows = spark.read.parquet(f"{SF}/embeddings.parquet").orderBy("vec_id").limit(300)
+    got = rows.collect()
+    ids, x = [r["vec_id"] for r in got], np.array([r["embedding"] for r in got], np.float64)
+    ids, x = [*ids, 10**6, 10**6 + 1], np.vstack([x, x[:1], x[:1]])  # copies: equal cosines go to the least id
+    c = np.round(x @ x.T / np.outer(*[np.sqrt((x * x).sum(1))] * 2), 12)
+    want = {(f"q{ids[i]}", f"q{ids[j]}") for i in range(len(ids)) for j in sorted((j for j in range(len(ids)) if j != i), key=lambda j: (-c[i, j], ids[j]))[:8]}
+    table = spark.createDataFrame([(i, v) for i, v in zip(ids, x.tolist())], "vec_id long, embedding array<float>")
+    for size in (64, 4096):
+        assert {(r["x"], r["y"]) for r in similar_pairs(table, size=size).collect()} == want
