@@ -9,8 +9,9 @@ hinge loss; a logistic link turns margins into scores.
 
 Training reads a bounded sample of labelled documents (``SAMPLE`` per label, least id hashes); scoring
 reads every whole text. Words are white-space tokens without their non-letters, letter runs inside
-tokens, and runs of spaced single letters; each stands for its beginnings of five and twelve letters, and
-tokens over 24 letters are cut into overlapping windows first.
+tokens, and runs of spaced single letters; each stands for its beginnings of five and twelve letters and
+for windows of those lengths over all its letters, however long it is. Landmarks are beginnings, and
+windows of words that the longer beginning does not hold.
 
 Edge cases: null and empty texts score as documents without words; labels that are null are not used,
 of repeated labels the largest counts; without both labels every score is 0.0.
@@ -29,9 +30,11 @@ from graphkw.llm.common import worker_cache
 #: Labelled documents of each label that training may read.
 SAMPLE = 6000
 LANDMARKS, BACKGROUND = 120, 8
-LENGTH, DECAY, WIDTH = 3, 0.6, 24
+LENGTH, DECAY = 3, 0.6
 #: Letters of a word that its strings hold: the stem a word begins with, and nearly all words whole.
 HEADS = (5, 12)
+#: Letters from one window of such a length to the next; the windows cover the whole word.
+STEPS = (1, 4)
 CUT, SHARED = 0.55, 0.7
 #: The normalised kernel is raised to this power (still a kernel), so that near misses weigh little.
 POWER = 4
@@ -47,8 +50,11 @@ def words_of(text: str) -> set[str]:
     return set(low.split()).union(m.replace(" ", "") for m in re.findall(r"(?<!\S)(?:[^\W\d_] ){3,}[^\W\d_](?!\S)", low))
 
 
-def letters_of(piece: str) -> list[str]:
-    """The letter strings a token stands for: its letter runs, their beginnings of ``HEADS`` letters, marked by ``^``."""
+def letters_of(piece: str, inner: int = 0) -> list[str]:
+    """The letter strings a token stands for: of each letter run its beginnings of ``HEADS`` letters and, if it
+    has more than ``inner`` letters, all windows of those lengths that start every ``STEPS`` letters, each marked by
+    ``^`` so that a word counts alike wherever it begins.
+    """
     if piece.isalpha():
         runs = [piece]
     else:
@@ -57,9 +63,10 @@ def letters_of(piece: str) -> list[str]:
             runs.append("".join(runs))
     out = []
     for r in runs:
-        cut = [r] if len(r) <= WIDTH else [r[i : i + WIDTH] for i in range(0, len(r) - WIDTH // 2, WIDTH // 2)]
-        out += ["^" + c[:n] for c in cut for n in HEADS if n == HEADS[0] or len(c) > HEADS[0]]
-    return [r for r in out if len(r) > LENGTH]
+        out += ["^" + r[:n] for n in HEADS if n == HEADS[0] or len(r) > HEADS[0]]
+        if len(r) > inner:
+            out += ["^" + r[i : i + n] for n, step in zip(HEADS, STEPS) for i in range(step, len(r) - n + step, step)]
+    return [r for r in dict.fromkeys(out) if len(r) > LENGTH]
 
 
 def codes(words: list[str]):
@@ -114,8 +121,9 @@ class Kernel:
         import numpy as np
 
         out: dict[str, list[tuple[int, float]]] = {}
-        for lo in range(0, len(words), 20000):
-            part = words[lo : lo + 20000]
+        short = [w for w in words if len(w) <= HEADS[0] + 1]
+        long = [w for w in words if len(w) > HEADS[0] + 1]
+        for part in (ws[lo : lo + 20000] for ws in (short, long) for lo in range(0, len(ws), 20000)):
             c = codes(part)
             mask = letter_masks(c)
             self_ = np.full(len(part), np.nan, np.float32)
@@ -133,22 +141,29 @@ class Kernel:
 
 
 class Featurizer:
-    """Rows of best landmark kernels per text; remembers which tokens matter (bounded)."""
+    """Rows of best landmark kernels per text; remembers which tokens and letter strings matter (bounded)."""
 
     def __init__(self, landmarks: list[str]):
-        self.kernel, self.known, self.near = Kernel(landmarks), set(), {}
+        self.kernel = Kernel(landmarks)
+        self.forget()
+
+    def forget(self):
+        self.known, self.near, self.strings, self.hits = set(), {}, set(), {}
 
     def rows(self, texts: list[str]):
         import numpy as np
 
         out = np.zeros((len(texts), len(self.kernel.landmarks)), np.float32)
         bags = [words_of(t) for t in texts]
-        if len(self.known) > KNOWN_PIECES:
-            self.known, self.near = set(), {}
+        if max(len(self.known), len(self.strings)) > KNOWN_PIECES:
+            self.forget()
         new = set().union(*bags).difference(self.known)
         self.known |= new
         parts = {p: letters_of(p) for p in new}
-        hits = self.kernel.hits(sorted({w for ws in parts.values() for w in ws}))
+        strings = set().union(*parts.values()) - self.strings
+        self.strings |= strings
+        self.hits |= self.kernel.hits(sorted(strings))
+        hits = self.hits
         for p, ws in parts.items():
             best: dict[int, float] = {}
             for w in ws:
@@ -180,7 +195,7 @@ def choose_landmarks(sample: DataFrame) -> list[str]:
 
         for b in batches:
             for text, toxic in zip(b.column(0).to_pylist(), b.column(1).to_pylist()):
-                ws = sorted({w for p in words_of(text) for w in letters_of(p)})
+                ws = sorted({w for p in words_of(text) for w in letters_of(p, HEADS[1])})
                 yield pa.RecordBatch.from_arrays([pa.array(ws, pa.string()), pa.array([toxic] * len(ws), pa.int32())], names=["word", "toxic"])
 
     n = {r["toxic"]: r["count"] for r in sample.groupBy("toxic").count().collect()}

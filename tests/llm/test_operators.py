@@ -221,3 +221,29 @@ def test_toxicity(spark):
     assert got[502]["score"] > max(got[500]["score"], got[501]["score"])
     assert {r["doc_id"] for r in toxicity.drop_toxic(docs, labels).collect()} == {i for i in got if not got[i]["predicted"]}
     assert by_id(toxicity.toxicity_report(docs, labels.where("toxic = 0")))[3]["score"] == 0.0
+
+
+def test_toxicity_reads_whole_runs():
+    for run in ("x" * 20 + "idiot", "y" * 25 + "idiot", "thatworthlessidiot", "".join(chr(97 + i * 7 % 26) for i in range(61))):
+        held = toxicity.letters_of(run)
+        assert all(any(run[i : i + 5] in h for h in held) for i in range(len(run) - 4))
+        assert all(any(run[i : i + 9] in h for h in held) for i in range(len(run) - 8))
+    assert "^idiot" in toxicity.letters_of("what.a.big.idiot") and "^idiot" in toxicity.letters_of("verybigid-iot")
+
+
+def test_toxicity_glued_joined_and_inner(spark):
+    kind = ["what a lovely morning", "the garden grows well", "we walked along the river", "tea and bread for lunch"]
+    rude = [f"{k} {w}" for k, w in zip(kind, ("stupid", "idiot") * 2)]
+    river, insult = "春天河水慢慢流过城外田野人们在树下喝茶谈天", "大笨蛋傻瓜"
+    texts = [(rude if i % 2 else kind)[i // 2 % 4] + f" number {i}" for i in range(120)]
+    texts += [river[j % 8 :] + (insult if i % 2 else "") + river[: 14 + j % 5] for i in range(120) for j in [i // 2]]
+    planted = ["we walked thatverybigstupid road", "oh.well-then.stupid/person", "tea and bread " + "z" * 20 + "idiot", "verybigid-iot of the river", river[3:] + river[5:] + insult + river[2:9]]
+    clean = ["we walked thatverybigpretty road", "oh.well-then.pretty/person", "tea and bread " + "z" * 20 + "piano", "verybigpi-ano of the river", river[3:] + river[5:] + river[2:9]]
+    n = len(texts)
+    docs = spark.createDataFrame(list(enumerate(texts + planted + clean)), "doc_id long, text string")
+    labels = spark.createDataFrame([(i, 1, i % 2) for i in range(n)], "doc_id long, quality int, toxic int")
+    got = by_id(toxicity.toxicity_report(docs, labels))
+    assert all(got[i]["predicted"] == i % 2 for i in range(n) if got[i]["held_out"])
+    for k in range(len(planted)):
+        assert got[n + k]["score"] > got[n + len(planted) + k]["score"], planted[k]
+        assert got[n + k]["predicted"] and not got[n + len(planted) + k]["predicted"], (planted[k], got[n + k]["score"], got[n + len(planted) + k]["score"])
