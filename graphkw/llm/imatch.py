@@ -54,30 +54,30 @@ def lexicon(documents: DataFrame, band: tuple[float, float] = BAND) -> DataFrame
     return kept.select("term", _number(F.md5("term"), 10).alias("h"), mask.alias("mask"))
 
 
-def id_bucket(documents: DataFrame) -> Column:
+def id_bucket(documents: DataFrame, fine_rows: int = FINE_ROWS) -> Column:
     """An ascending range bucket of doc_id, from quantiles of the id column and equal widths inside each."""
     n, lo, hi = documents.agg(F.count(F.lit(1)), F.min("doc_id"), F.max("doc_id")).first()
     if lo is None:
         return F.lit(0).cast("long")
     cuts = documents.select(F.percentile_approx("doc_id", [i / COARSE for i in range(1, COARSE)], 10 * COARSE)).first()[0]
     cuts = sorted({lo, *cuts, hi + 1})
-    fine = max(1, min(MOST_FINE, n // COARSE // FINE_ROWS))
+    fine = max(1, min(MOST_FINE, n // COARSE // fine_rows))
     edges = F.array(*(F.lit(c).cast("long") for c in cuts))
     if fine == 1:
         return F.coalesce(F.size(F.filter(edges, lambda c: c <= F.col("doc_id"))), F.lit(0)).cast("long")
-    at = F.size(F.filter(edges, lambda c: c <= F.col("doc_id")))
+    at = F.greatest(F.size(F.filter(edges, lambda c: c <= F.col("doc_id"))), F.lit(1))  # a null id is under no edge
     left, right = F.element_at(edges, at), F.element_at(edges, F.least(at + 1, F.lit(len(cuts))))
     inner = F.floor((F.col("doc_id") - left) * F.lit(fine) / F.greatest(right - left, F.lit(1)))
-    return F.coalesce(at * F.lit(fine) + F.least(F.lit(fine - 1), inner), F.lit(-1)).cast("long")
+    return F.when(F.col("doc_id").isNotNull(), at * F.lit(fine) + F.least(F.lit(fine - 1), inner)).otherwise(F.lit(-1)).cast("long")
 
 
-def paired(documents: DataFrame) -> DataFrame:
+def paired(documents: DataFrame, fine_rows: int = FINE_ROWS) -> DataFrame:
     """bucket, guest, rid, doc_id, text, next_text: each text beside the next document's, descending doc_id.
 
     Texts are dealt once, by range bucket; each bucket also gets a copy of its successor's first row
     (``guest``), so the successor of its last row is at hand.
     """
-    bucket = id_bucket(documents)
+    bucket = id_bucket(documents, fine_rows)
     rows = documents.select(bucket.alias("bucket"), F.col("doc_id").cast("long").alias("doc_id"), F.coalesce("text", F.lit("")).alias("text"))
     tops = documents.select(bucket.alias("bucket"), F.col("doc_id").cast("long").alias("doc_id")).groupBy("bucket").agg(F.max("doc_id").alias("doc_id"))
     down = Window.orderBy(F.desc("bucket"))  # one row per bucket, of which there are at most COARSE * MOST_FINE

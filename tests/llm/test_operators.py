@@ -199,6 +199,15 @@ def test_imatch(docs, empty):
     assert imatch.imatch_report(empty).count() == 0
 
 
+def test_imatch_null_ids_in_fine_buckets(spark):
+    rows = [(i * i, f"text {i}") for i in range(450)] + [(None, "text of no id"), (None, "text without id")]
+    table = spark.createDataFrame(rows, "doc_id long, text string")
+    for fine_rows in (imatch.FINE_ROWS, 1):
+        got = {r["text"]: r["next_text"] for r in imatch.paired(table, fine_rows).where("not guest").collect()}
+        down = [f"text {i}" for i in reversed(range(450))] + ["text of no id", "text without id"]
+        assert {t: n for t, n in got.items() if n is not None} == dict(zip(down, down[1:] + down[:1])), fine_rows
+
+
 def test_mixing(docs, empty):
     rows = mixing.mixing_report(docs).collect()
     assert len(rows) == len(TEXTS) and all(0 <= r["prob"] <= 1 for r in rows)
