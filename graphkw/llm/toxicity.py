@@ -3,8 +3,9 @@
 The kernel of two words is the gap-weighted subsequence kernel: every common subsequence of three
 letters counts, decayed by the length it spans in either word, so inserted and dropped letters cost
 little. A document is the bag of its words; its kernel with a landmark word is the best of its words'
-kernels (values under ``CUT``, and words sharing too few of a landmark's letters, count as zero). Those
-values pass through the Nystroem map (landmark kernel to the power -1/2) into a linear SVM with squared
+kernels (values under ``CUT``, and strings holding too few of a landmark's neighbouring letters near each
+other, count as zero). A greatest value over words is no positive semidefinite kernel between documents;
+it is a feature map over landmarks, and only the landmarks' own kernel matrix is inverted. Those values pass through the Nystroem map (landmark kernel to the power -1/2) into a linear SVM with squared
 hinge loss; a logistic link turns margins into scores.
 
 Training reads a bounded sample of labelled documents (``SAMPLE`` per label, least id hashes); scoring
@@ -20,6 +21,7 @@ of repeated labels the largest counts; without both labels every score is 0.0.
 from __future__ import annotations
 
 import re
+import string
 
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
@@ -35,13 +37,19 @@ LENGTH, DECAY = 3, 0.6
 HEADS = (5, 12)
 #: Letters from one window of such a length to the next; the windows cover the whole word.
 STEPS = (1, 4)
-CUT, SHARED = 0.55, 0.7
+CUT = 0.55
+#: A string that holds a smaller share of a landmark's neighbouring letters within ``REACH`` letters counts as zero.
+SHARED, REACH = 0.6, 3
+#: What a token sheds at both ends before its letters are looked at.
+EDGE = string.punctuation + string.digits
 #: The normalised kernel is raised to this power (still a kernel), so that near misses weigh little.
 POWER = 4
 #: A landmark this near to one already chosen is passed over.
 TOO_NEAR = 0.92
 THRESHOLD = 0.7
 KNOWN_PIECES = 400_000
+#: Pairs of strings whose kernels are computed together.
+PAIRS = 8192
 
 
 def words_of(text: str) -> set[str]:
@@ -55,52 +63,90 @@ def letters_of(piece: str, inner: int = 0) -> list[str]:
     has more than ``inner`` letters, all windows of those lengths that start every ``STEPS`` letters, each marked by
     ``^`` so that a word counts alike wherever it begins.
     """
-    if piece.isalpha():
-        runs = [piece]
-    else:
-        runs = re.findall(r"[^\W\d_]+", piece)
-        if len(runs) > 1:
-            runs.append("".join(runs))
     out = []
-    for r in runs:
+    for r in runs_of(piece):
         out += ["^" + r[:n] for n in HEADS if n == HEADS[0] or len(r) > HEADS[0]]
         if len(r) > inner:
             out += ["^" + r[i : i + n] for n, step in zip(HEADS, STEPS) for i in range(step, len(r) - n + step, step)]
     return [r for r in dict.fromkeys(out) if len(r) > LENGTH]
 
 
+def runs_of(piece: str) -> list[str]:
+    """The letter runs of a token, and their join if there are several."""
+    core = piece.strip(EDGE)
+    if core.isalpha():
+        return [core]
+    runs = re.findall(r"[^\W\d_]+", core)
+    return [*runs, "".join(runs)] if len(runs) > 1 else runs
+
+
 def codes(words: list[str]):
     """numpy (n, longest) code points, zero-padded."""
     import numpy as np
 
-    width = max(map(len, words), default=1)
+    width = max(map(len, words), default=1) or 1
     return np.array(words, dtype=f"U{width}").view(np.uint32).reshape(len(words), width)
 
 
-def letter_masks(c):
+def window_spans(lengths):
+    """(word, start, stop) arrays of the strings that ``letters_of`` names, of words with these lengths."""
     import numpy as np
 
-    bit = np.where(c > 0, np.uint32(1) << (c % np.uint32(32)), np.uint32(0))
-    return np.bitwise_or.reduce(bit.astype(np.uint32), axis=1)
+    lengths = np.asarray(lengths)
+    out = []
+    for n, step in zip(HEADS, STEPS):
+        first = np.flatnonzero((lengths >= LENGTH) & ((lengths > HEADS[0]) | (n == HEADS[0])))
+        more = np.maximum(0, -(-(lengths[first] - n) // step))  # windows after the beginning
+        word = np.repeat(first, more + 1)
+        at = (np.arange(len(word)) - np.repeat(np.cumsum(more + 1) - more - 1, more + 1)) * step
+        out.append((word, at, np.minimum(at + n, lengths[word])))
+    word, start, stop = (np.concatenate(x) for x in zip(*out))
+    keep = stop - start >= LENGTH
+    return word[keep], start[keep], stop[keep]
+
+
+def pair_masks(c, reach: int):
+    """numpy (n, 4) uint64: a set of 256 hashed pairs of letters at most ``reach`` apart; ``^`` makes none."""
+    import numpy as np
+
+    out = np.zeros((len(c), 4), np.uint64)
+    live = (c > 0) & (c != ord("^"))
+    for d in range(1, reach + 1):
+        if c.shape[1] <= d:
+            break
+        h = (c[:, :-d].astype(np.uint32) * np.uint32(0x9E3779B1) + c[:, d:].astype(np.uint32) * np.uint32(0x85EBCA77)) >> np.uint32(24)
+        bit = np.where(live[:, :-d] & live[:, d:], np.uint64(1) << (h & np.uint32(63)).astype(np.uint64), np.uint64(0))
+        for q in range(4):
+            out[:, q] |= np.bitwise_or.reduce(np.where(h >> np.uint32(6) == q, bit, np.uint64(0)), axis=1)
+    return out
 
 
 def raw_kernel(s, t):
-    """Gap-weighted count of common subsequences of three letters; s (n, a), t (n or 1, b) are code points."""
+    """Gap-weighted count of common subsequences of three letters; s (n, a) and t (n or 1, b) are code points."""
     import numpy as np
 
-    n, width = len(s), t.shape[1]
-    step = DECAY ** np.maximum(0, np.arange(width)[None, :] - np.arange(width)[:, None]) * (np.arange(width)[:, None] <= np.arange(width)[None, :])
-    step = step.astype(np.float32) * np.float32(DECAY**2)
-    t = np.where(t == 0, np.uint32(0xFFFFFFFF), t)
-    # open_[i][:, j]: weight of i-letter matches that lie in s so far and in t[:j], gaps up to both ends counted.
-    open_ = [np.ones((n, width + 1), np.float32)] + [np.zeros((n, width + 1), np.float32) for _ in range(LENGTH - 1)]
+    s, t = np.ascontiguousarray(s.T), np.ascontiguousarray(np.where(t == 0, np.uint32(0xFFFFFFFF), t).T)
+    n, width, decay, square = s.shape[1], len(t), np.float32(DECAY), np.float32(DECAY**2)
+    # one[j], two[j]: weight of the one- and two-letter matches within s so far and t[:j], gaps up to both ends counted.
+    one, two = np.zeros((width + 1, n), np.float32), np.zeros((width + 1, n), np.float32)
     total = np.zeros(n, np.float32)
-    for a in range(s.shape[1]):
-        hit = (s[:, a : a + 1] == t).astype(np.float32)
-        total += (hit * open_[LENGTH - 1][:, :-1]).sum(1) * np.float32(DECAY**2)
-        for i in range(LENGTH - 1, 0, -1):
-            open_[i] *= np.float32(DECAY)
-            open_[i][:, 1:] += (hit * open_[i - 1][:, :-1]) @ step
+    for letter in s:
+        hit = (t == letter).astype(np.float32) * square
+        run_one, run_two = np.zeros(n, np.float32), np.zeros(n, np.float32)
+        for j in range(width):
+            h = hit[j]
+            total += h * two[j]
+            new_two, new_one = run_two * decay, run_one * decay
+            new_two += h * one[j]
+            new_one += h
+            # Rows j are read before they move on: this letter's matches extend those of earlier letters only.
+            two[j] *= decay
+            two[j] += run_two
+            one[j] *= decay
+            one[j] += run_one
+            run_one, run_two = new_one, new_two
+        two[width] = two[width] * decay + run_two
+        one[width] = one[width] * decay + run_one
     return total
 
 
@@ -111,71 +157,111 @@ class Kernel:
         import numpy as np
 
         self.landmarks = landmarks
-        self.codes = [codes([w]) for w in landmarks]
-        self.self_ = [float(raw_kernel(c, c)[0]) for c in self.codes]
-        self.masks = np.array([letter_masks(c)[0] for c in self.codes], np.uint32)
-        self.least = np.ceil(SHARED * np.bitwise_count(self.masks)).astype(np.uint8)
-
-    def hits(self, words: list[str]) -> dict[str, list[tuple[int, float]]]:
-        """word -> [(landmark, kernel)] for kernels of ``CUT`` or more."""
+        self.table = np.zeros((len(landmarks), HEADS[1] + 1), np.uint32)
+        for row, w in zip(self.table, landmarks):
+            row[: len(w)] = codes([w])[0]
+        self.slim = np.array([len(w) <= HEADS[0] + 1 for w in landmarks], bool)
+        self.self_ = raw_kernel(self.table, self.table)
+        self.masks = pair_masks(self.table, 1)
+        self.least = np.ceil(SHARED * np.bitwise_count(self.masks).sum(1)).astype(np.int64)
+
+    def _sharing(self, masks, k: int):
         import numpy as np
 
+        both = np.zeros(len(masks), np.uint8)
+        for q in range(4):
+            if self.masks[k, q]:
+                both += np.bitwise_count(masks[:, q] & self.masks[k, q])
+        return np.flatnonzero(both >= self.least[k])
+
+    def hits(self, words: list[str]) -> dict[str, list[tuple[int, float]]]:
+        """word -> [(landmark, best kernel over the word's strings)] for kernels of ``CUT`` or more."""
         out: dict[str, list[tuple[int, float]]] = {}
-        short = [w for w in words if len(w) <= HEADS[0] + 1]
-        long = [w for w in words if len(w) > HEADS[0] + 1]
-        for part in (ws[lo : lo + 20000] for ws in (short, long) for lo in range(0, len(ws), 20000)):
-            c = codes(part)
-            mask = letter_masks(c)
-            self_ = np.full(len(part), np.nan, np.float32)
-            for k, t in enumerate(self.codes):
-                at = np.flatnonzero(np.bitwise_count(mask & self.masks[k]) >= self.least[k])
-                if not len(at):
-                    continue
-                need = at[np.isnan(self_[at])]
-                if len(need):
-                    self_[need] = raw_kernel(c[need], c[need])
-                got = raw_kernel(c[at], t) / np.sqrt(np.maximum(self_[at] * self.self_[k], 1e-20))
-                for i in np.flatnonzero(got >= CUT):
-                    out.setdefault(part[at[i]], []).append((k, float(got[i]) ** POWER))
+        words = sorted(words, key=len)  # words of like length share a padded array; a very long one has its own
+        lo = 0
+        while lo < len(words):
+            size = max(1, min(20000, (1 << 20) // max(16, len(words[min(lo + 20000, len(words)) - 1]))))
+            self._hits(words[lo : lo + size], out)
+            lo += size
         return out
 
+    def _hits(self, words: list[str], out: dict) -> None:
+        import numpy as np
+
+        c = codes(words)
+        whole = pair_masks(c, REACH)
+        near = [self._sharing(whole, k) for k in range(len(self.landmarks))]
+        some = np.unique(np.concatenate(near)) if near else np.zeros(0, np.int64)
+        if not len(some):
+            return
+        word, start, stop = window_spans(np.char.str_len(np.array(words))[some])
+        order = np.argsort(word, kind="stable")
+        word, start, stop = some[word[order]], start[order], stop[order]
+        at = start[:, None] + np.arange(HEADS[1])
+        inside = at < stop[:, None]
+        w = np.where(inside, c[word[:, None], np.minimum(at, c.shape[1] - 1)], 0).astype(np.uint32)
+        w = np.concatenate([np.full((len(w), 1), ord("^"), np.uint32), w], 1)
+        masks, short = pair_masks(w, REACH), stop - start <= HEADS[0]
+        pick, pairs = np.zeros(len(words), bool), []
+        for k in range(len(self.landmarks)):
+            pick[near[k]] = True
+            mine = np.flatnonzero(pick[word])
+            pick[near[k]] = False
+            mine = mine[self._sharing(masks[mine], k)]
+            pairs.append((mine, np.full(len(mine), k)))
+        of, k = (np.concatenate(x) for x in zip(*pairs))
+        self_ = np.full(len(w), np.nan, np.float32)
+        asked = np.unique(of)
+        for narrow in (True, False):
+            width = HEADS[0] + 1 if narrow else HEADS[1] + 1
+            need = asked[short[asked] == narrow]
+            for lo in range(0, len(need), PAIRS):
+                self_[need[lo : lo + PAIRS]] = raw_kernel(w[need[lo : lo + PAIRS], :width], w[need[lo : lo + PAIRS], :width])
+            for slim in (True, False):
+                at = np.flatnonzero((short[of] == narrow) & (self.slim[k] == slim))
+                for part in (at[lo : lo + PAIRS] for lo in range(0, len(at), PAIRS)):
+                    table = self.table[:, : HEADS[0] + 1] if slim else self.table
+                    got = raw_kernel(w[of[part], :width], table[k[part]]) / np.sqrt(np.maximum(self_[of[part]] * self.self_[k[part]], 1e-20))
+                    for i in np.flatnonzero(got >= CUT):
+                        out.setdefault(words[word[of[part[i]]]], []).append((int(k[part[i]]), float(got[i]) ** POWER))
+
 
 class Featurizer:
-    """Rows of best landmark kernels per text; remembers which tokens and letter strings matter (bounded)."""
+    """Rows of best landmark kernels per text; remembers which tokens and runs matter (bounded)."""
 
     def __init__(self, landmarks: list[str]):
         self.kernel = Kernel(landmarks)
         self.forget()
 
     def forget(self):
-        self.known, self.near, self.strings, self.hits = set(), {}, set(), {}
+        self.known, self.near, self.runs, self.hits = set(), {}, set(), {}
 
     def rows(self, texts: list[str]):
         import numpy as np
 
         out = np.zeros((len(texts), len(self.kernel.landmarks)), np.float32)
         bags = [words_of(t) for t in texts]
-        if max(len(self.known), len(self.strings)) > KNOWN_PIECES:
+        if len(self.known) > KNOWN_PIECES:
             self.forget()
         new = set().union(*bags).difference(self.known)
         self.known |= new
-        parts = {p: letters_of(p) for p in new}
-        strings = set().union(*parts.values()) - self.strings
-        self.strings |= strings
-        self.hits |= self.kernel.hits(sorted(strings))
-        hits = self.hits
-        for p, ws in parts.items():
-            best: dict[int, float] = {}
-            for w in ws:
-                for k, v in hits.get(w, ()):
-                    best[k] = max(v, best.get(k, 0.0))
-            if best:
-                self.near[p] = (list(best), list(best.values()))
-        near = self.near
-        for i, bag in enumerate(bags):
+        parts = {p: runs_of(p) for p in new}
+        runs = {r for rs in parts.values() for r in rs if len(r) >= LENGTH} - self.runs
+        self.runs |= runs
+        self.hits |= self.kernel.hits(list(runs))
+        hits, near = self.hits, self.near
+        for p, rs in parts.items():
+            found = [h for r in rs for h in hits.get(r, ())]
+            if found:
+                near[p] = found
+        i, k, v = [], [], []
+        for at, bag in enumerate(bags):
             for p in bag & near.keys():
-                k, v = near[p]
-                out[i, k] = np.maximum(out[i, k], v)
+                for a, b in near[p]:
+                    i.append(at)
+                    k.append(a)
+                    v.append(b)
+        np.maximum.at(out, (np.array(i, np.int64), np.array(k, np.int64)), np.array(v, np.float32))
         return out
 
 
@@ -212,11 +298,9 @@ def choose_landmarks(sample: DataFrame) -> list[str]:
 def landmark_kernel(k: Kernel):
     import numpy as np
 
-    mm = np.eye(len(k.landmarks))
-    for i, c in enumerate(k.codes):
-        for j in range(i):
-            mm[i, j] = mm[j, i] = raw_kernel(c, k.codes[j])[0] / np.sqrt(k.self_[i] * k.self_[j])
-    return mm**POWER
+    n, self_ = len(k.landmarks), k.self_.astype(np.float64)
+    mm = np.stack([raw_kernel(k.table, k.table[i : i + 1]) for i in range(n)]) if n else np.zeros((0, 0))
+    return (mm / np.sqrt(self_[:, None] * self_[None, :])) ** POWER
 
 
 def spread(landmarks: list[str]) -> list[str]:
