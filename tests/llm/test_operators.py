@@ -178,14 +178,27 @@ def test_token_files(docs, empty):
         raw = b"".join(x.to_bytes(4, "little") for x in ids)
         assert (got[i]["start"], got[i]["n_tokens"], got[i]["ids_crc32"]) == (at, len(ids), zlib.crc32(raw))
         at += len(ids)
-    shards, dictionary = binary.write_token_ids(docs)
-    r = binary.ShardReader(bytes(shards.first()["image"]), dictionary)
+    path = binary.write_token_ids(docs).scratch_path
+    shards = docs.sparkSession.read.parquet(path)  # the files alone
+    image = bytes(shards.where("bucket >= 0").first()["image"])
+    r = binary.ShardReader(image, binary.dictionary_of(shards))
     assert r.find(9) == 9 and r.find(99) == -1
     with pytest.raises(ValueError):
-        binary.ShardReader(bytes(shards.first()["image"]), b"other")
+        binary.ShardReader(image, b"other")
+    held = {r["doc_id"]: bytes(r["ids"]) for r in binary.read_token_ids(shards).collect()}
+    assert all(zlib.crc32(held[i]) == got[i]["ids_crc32"] for i in got)
     assert binary.token_id_report(empty).count() == 0
 
 
+def test_pieces_of_odd_texts():
+    import random
+
+    e, rng = binary.encoder(tokens.default_vocabulary()), random.Random(3)
+    units = [" ", "  ", "\n", "\t", "\x1c", "\x85", "\xa0", "a", "B", "é", "日", "1", "'s", "'", "!", "<|endoftext|>", "<|", "\u3000", "\u200b", "x", "the", "ⅷ", "_"]
+    texts = ["".join(rng.choice(units) for _ in range(rng.randint(0, 14))) for _ in range(4000)]
+    assert e.encode(texts) == e.whole(texts) and e.encode([]) == []
+
+
 def test_imatch(docs, empty):
     got = by_id(imatch.imatch_report(docs))
     ids = sorted(got, reverse=True)
