@@ -135,13 +135,39 @@ def test_token_counts_and_prefixes(docs):
         assert (got[i]["n_tokens"], got[i]["n_bytes"]) == (n(t), len(t.encode()))
         assert got[i]["over_limit"] == (n(t) > 1024)
     held = by_id(tokens.prefix_tables(docs))
-    for i in (5, 7, 9, 12):
+    for i in (2, 3, 5, 7, 9, 12):
+        if not TEXTS[i]:
+            assert tokens.unpack(held[i]["prefix"]).tolist() == [0] and got[i]["fit_chars"] == 0
+            continue
         table = tokens.unpack(held[i]["prefix"])
+        assert got[i]["fit_chars"] == tokens.fitting_prefix(held[i]["prefix"], 1024)
         assert table.tolist() == [n(TEXTS[i][:j]) for j in range(len(TEXTS[i]) + 1)]
         fit = tokens.fitting_prefix(held[i]["prefix"], 5)
         assert n(TEXTS[i][:fit]) <= 5 and (fit == len(TEXTS[i]) or all(c > 5 for c in table[fit + 1 :]))
 
 
+def test_tokens_of_control_characters_and_repeats():
+    import itertools
+    import random
+
+    import numpy as np
+    from tokenizers import Tokenizer
+
+    lib, c, rng = Tokenizer.from_file(tokens.default_vocabulary()), tokens.counter(tokens.default_vocabulary()), random.Random(1)
+    n = lambda ts: [len(e.ids) for e in lib.encode_batch_fast(ts, add_special_tokens=False)]
+    units = [chr(i) for i in range(9, 33)] + ["\x85", "\xa0", "a", "!"]
+    texts = ["".join(x) for k in (1, 2, 3) for x in itertools.product(units, repeat=k)] + [" \xa0\x1c", " \x85\x1c"]
+    texts += ["".join(rng.choice("aaabe") for _ in range(rng.randint(1, 30))) for _ in range(2000)]
+    assert c.totals_of(texts) == n(texts)
+    for t in rng.sample(texts, 300) + ["they'll've  \n 've", "日本\u3000語's"]:
+        assert np.r_[0, np.cumsum(np.frombuffer(c.steps_of([t])[0], "<i2"))].tolist() == n([t[:i] for i in range(len(t) + 1)]), repr(t)
+    ids = list(c.bytes_of)
+    assert c.regular
+    for a, b in ((rng.choice(ids), rng.choice(ids[:3000])) for _ in range(3000)):
+        pair = [c.bytes_of[a], c.bytes_of[b]]
+        assert c._fit(a, b) == (c._merge(pair[0] + pair[1]) == pair)
+
+
 def test_repeated_bytes(docs, empty):
     got, first = by_id(repeats.repeat_report(docs)), {}
     for i, t in pairs():
