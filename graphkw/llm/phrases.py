@@ -23,7 +23,7 @@ def _powers(n: int):
     import numpy as np
 
     held = worker_cache("phrases", dict)
-    if held.get("n", 0) < n:
+    if held.get("n", -1) < n:
         size = max(n, 1 << 20)
         for name, base in (("up", MULTIPLIER), ("down", pow(MULTIPLIER, -1, 1 << 64))):
             p = np.full(size + 1, base, np.uint64)

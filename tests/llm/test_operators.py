@@ -183,7 +183,9 @@ def test_repeated_bytes(docs, empty):
     assert repeats.repeat_report(empty).count() == 0
 
 
-def test_language_model(docs):
+def test_language_model(docs, empty):
+    import numpy as np
+
     got = by_id(maxent.language_model_report(docs))
     words = {i: re.findall(rb"[^\x20\x09-\x0D]+", t.encode().lower()) + [None] for i, t in pairs()}
     c = Counter(w for i, ws in words.items() if zlib.crc32(str(i).encode()) % 5 != 1 for w in ws)
@@ -191,7 +193,44 @@ def test_language_model(docs):
     for i, ws in words.items():
         assert got[i]["base_score"] == pytest.approx(sum(math.log10((c[w] + 0.5) / (n + 0.5 * (v + 1))) for w in ws))
         assert (got[i]["n_tokens"], got[i]["n_known"], got[i]["train_tokens"]) == (len(ws), sum(c[w] > 0 for w in ws), n)
-        assert got[i]["score"] < 0
+    # The model's score, by one softmax at a time in double precision.
+    blocks, _, totals, weights, _ = maxent.fitted(docs)
+    tables = maxent.as_tables(weights.astype(float), totals["bits"])
+    heads = dict(zip(totals["head"][0].tolist(), totals["head"][1].tolist()))
+    assert maxent.END in heads
+    want, cells = {}, {}
+    for row in blocks.collect():
+        t = maxent.Tokens(*(bytes(row[x]) for x in ("ids", "counts", "h", "cell", "words")))
+        prev, skip, both, inside, kinds = t.rows(t.classes(totals["head"]), totals["bits"])
+        at = 0
+        for i in t.ids.tolist():
+            want[i] = 0.0
+            for w in words[i]:
+                h, cell, k = int(t.h[t.word[at]]), int(t.cell[t.word[at]]), int(kinds[at])
+                assert k == heads.get(h, maxent.HEAD + cell // maxent.BUCKETS)
+                z = tables[0][prev[at]] + tables[1][skip[at]] + tables[2][both[at]] + tables[3][0]
+                want[i] += (z[k] - np.log(np.exp(z).sum())) / math.log(10)
+                if k >= maxent.HEAD:
+                    z = tables[4][inside[at]] + tables[5][k]
+                    want[i] += (z[cell % maxent.BUCKETS] - np.log(np.exp(z).sum())) / math.log(10)
+                    cells.setdefault(cell, set()).add(w)
+                    want[i] += math.log10((c[w] + 0.5) / (totals["cell_m"][cell] + 0.5 * (totals["cell_v"][cell] + 1)))
+                at += 1
+    for i in want:
+        assert got[i]["score"] == pytest.approx(want[i], rel=1e-4)
+    for cell, ws in cells.items():  # a bucket's shares, with one for all unseen words, sum to 1
+        known = [w for w in ws if c[w]]
+        assert (totals["cell_m"][cell], totals["cell_v"][cell]) == (sum(c[w] for w in known), len(known))
+    trained = [r for r in got.values() if not r["held_out"]]
+    assert sum(r["score"] for r in trained) > sum(r["base_score"] for r in trained)
+    assert maxent.language_model_report(empty).count() == 0
+    small = by_id(maxent.score_blocks(*_small_blocks(docs)))
+    assert {i: r["base_score"] for i, r in small.items()} == pytest.approx({i: r["base_score"] for i, r in got.items()})
+
+
+def _small_blocks(docs):
+    blocks, counted, totals, weights, bits = maxent.fitted(docs, 256)
+    return blocks, counted.where("block >= 0").select("range", "block", "c"), totals, weights, bits
 
 
 def test_token_files(docs, empty):
