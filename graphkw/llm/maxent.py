@@ -37,7 +37,7 @@ CLASSES = HEAD + TAIL
 CELLS = TAIL * BUCKETS
 #: log2 of the rows for the previous word; the other tables have a half, twice and twice as many.
 LEAST_BITS, MOST_BITS = 6, 12
-ROUNDS, RATE, PRIOR, START = 4, 0.3, 100.0, 0.3
+ROUNDS, RATE, PRIOR, START = 4, 0.3, 500.0, 0.55
 LIMIT = 7.0  # of a weight's size: products of four exponentials stay within single precision
 BATCH = 8192
 CHUNK = 1 << 16  # counts that travel together
