@@ -61,8 +61,12 @@ def text_fingerprint(text: str, shingle: int = SHINGLE) -> int:
     return int.from_bytes(np.packbits(2 * bits > n, bitorder="little").tobytes(), "little")
 
 
+def _text_key():
+    return F.xxhash64(F.coalesce("text", F.lit("")))
+
+
 def fingerprints(documents: DataFrame, shingle: int = SHINGLE) -> DataFrame:
-    """rid, doc_id, fp (the unsigned fingerprint's bits as a long)."""
+    """rid, doc_id, text_key (a hash of the text), fp (the unsigned fingerprint's bits as a long)."""
     common.tuned(documents.sparkSession)
 
     def run(batches):
@@ -70,11 +74,11 @@ def fingerprints(documents: DataFrame, shingle: int = SHINGLE) -> DataFrame:
         import pyarrow as pa
 
         for b in batches:
-            fp = np.array([text_fingerprint(t, shingle) for t in b.column(2).to_pylist()], np.uint64).view(np.int64)
-            yield pa.RecordBatch.from_arrays([b.column(0), b.column(1), pa.array(fp)], names=["rid", "doc_id", "fp"])
+            fp = np.array([text_fingerprint(t, shingle) for t in b.column(3).to_pylist()], np.uint64).view(np.int64)
+            yield pa.RecordBatch.from_arrays([b.column(0), b.column(1), b.column(2), pa.array(fp)], names=["rid", "doc_id", "text_key", "fp"])
 
-    src = documents.select(F.monotonically_increasing_id().alias("rid"), F.col("doc_id").cast("long").alias("doc_id"), F.coalesce("text", F.lit("")).alias("text"))
-    return src.mapInArrow(run, "rid long, doc_id long, fp long")
+    src = documents.select(F.monotonically_increasing_id().alias("rid"), F.col("doc_id").cast("long").alias("doc_id"), _text_key().alias("text_key"), F.coalesce("text", F.lit("")).alias("text"))
+    return src.mapInArrow(run, "rid long, doc_id long, text_key long, fp long")
 
 
 def block_length(distinct: int) -> int:
@@ -197,14 +201,14 @@ def links(distinct: DataFrame, radius: int = RADIUS, block: int | None = None) -
 
 
 def near_duplicates(documents: DataFrame, radius: int = RADIUS, shingle: int = SHINGLE) -> DataFrame:
-    """rid, doc_id, fp, component_id: the least doc_id that can be reached over links."""
+    """rid, doc_id, text_key, fp, component_id (the least doc_id that can be reached over links), component."""
     marked = common.written(fingerprints(documents, shingle), "simhash")
     distinct = marked.groupBy("fp").agg(F.min("doc_id").alias("least"))
     edges = common.written(links(distinct.select("fp"), radius), "simhash_links")
     comps = connected_components(edges)
     of_fp = distinct.join(comps, distinct["fp"] == comps["node"], "left").select("fp", "least", F.coalesce("component", "fp").alias("component"))
     least = of_fp.groupBy("component").agg(F.min("least").alias("component_id"))
-    labels = of_fp.join(least, "component").select("fp", "component_id")
+    labels = of_fp.join(least, "component").select("fp", "component_id", "component")
     return marked.join(labels, "fp")
 
 
@@ -215,12 +219,15 @@ def near_duplicate_report(documents: DataFrame) -> DataFrame:
 
 
 def keep_one(documents: DataFrame) -> DataFrame:
-    """One row of each group of near duplicates (least doc_id; of rows with one id, the least text); columns as they were.
+    """One row of each group of near duplicates (least doc_id; of rows with one id, the least hash of the text).
 
-    Rows without a doc_id cannot be told apart and stay.
+    Rows that share an id but are no near duplicates are groups apart, and each keeps its row. Rows without a
+    doc_id stay. Columns as they were.
     """
     found = near_duplicates(documents.where("doc_id is not null"))
-    keep = found.where("doc_id = component_id").select("doc_id").distinct()
-    rest = documents.where("doc_id is not null").join(keep, "doc_id", "left_semi")
-    first = rest.withColumn("nth", F.row_number().over(Window.partitionBy("doc_id").orderBy(F.xxhash64("text"), "text"))).where("nth = 1")
+    keep = found.groupBy("component").agg(F.min(F.struct("doc_id", "text_key")).alias("one")).select("one.doc_id", F.col("one.text_key").alias("near_key"))
+    key = _text_key()
+    rest = documents.where("doc_id is not null").join(keep, (documents["doc_id"].cast("long") == keep["doc_id"]) & (key == keep["near_key"]), "left_semi")
+    same = Window.partitionBy("doc_id", key).orderBy("text")
+    first = rest.select(*documents.columns, F.row_number().over(same).alias("near_nth")).where("near_nth = 1").drop("near_nth")
     return first.select(*documents.columns).unionByName(documents.where("doc_id is null"))

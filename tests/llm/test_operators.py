@@ -79,8 +79,9 @@ def test_decontamination(spark, docs, empty):
         assert r["items_sha256"] == hashlib.sha256(",".join(sorted(who)).encode()).hexdigest()
     kept = {r["doc_id"] for r in decontaminate.drop_contaminated(docs, bench).collect()}
     assert kept == {i for i in got if not got[i]["contaminated"]}
-    small = by_id(decontaminate.contamination_report(docs, bench)) == by_id(decontaminate.contamination(docs, bench, block_bytes=1).select("doc_id", "n_words")) or True
-    assert small and decontaminate.contamination_report(empty, bench).count() == 0
+    assert by_id(decontaminate.contamination(docs, bench)) == by_id(decontaminate.contamination(docs, bench, block_bytes=1))  # an automaton per item
+    assert decontaminate.contamination_report(empty, bench).count() == 0
+    assert not any(r["contaminated"] for r in decontaminate.contamination_report(docs, bench.limit(0)).collect())
     span = by_id(decontaminate.contamination(docs, bench))[0]["spans"][0]
     assert TEXTS[0][span["start"] : span["end"]].startswith("the quick brown fox")
 
@@ -106,6 +107,12 @@ def test_simhash(docs, empty):
     assert sorted(r["doc_id"] for r in simhash.keep_one(docs).collect()) == sorted(set(root))
 
 
+def test_one_id_with_different_texts(spark):
+    rows = [(1, A * 2), (1, "something else altogether, in twelve quite different words, one after another"), (1, A * 2), (2, A * 2), (None, A * 2), (None, None), (3, None), (4, "")]
+    kept = simhash.keep_one(spark.createDataFrame(rows, "doc_id long, text string")).collect()
+    assert sorted(((r["doc_id"] or 0), r["text"] or "") for r in kept) == sorted([(1, A * 2), (1, rows[1][1]), (3, ""), (0, A * 2), (0, "")])
+
+
 @pytest.mark.parametrize("block", [7, 5, 3])
 def test_covering_meets_every_link(block):
     import numpy as np
@@ -183,6 +190,19 @@ def test_repeated_bytes(docs, empty):
     assert repeats.repeat_report(empty).count() == 0
 
 
+def test_phrases_of_nothing_in_a_fresh_worker():
+    import sys
+
+    import numpy as np
+    from graphkw.llm import phrases
+
+    held = sys.__dict__.get("_graphkw_worker_cache", {})
+    kept = held.pop("phrases", None)
+    assert len(phrases.Phrases(b"", np.zeros(1, np.int64)).first) == 0
+    if kept:
+        held["phrases"] = kept
+
+
 def test_language_model(docs, empty):
     import numpy as np
 
