@@ -81,10 +81,14 @@ def growth_search(graph: AnnotatedGraph, cores: DataFrame, queries: DataFrame, k
     cut = settle(cut_edges(arcs, cores), "cut_arcs")
     zero = F.lit(0).cast("long")
     arriving = match_slots(graph.keywords, queries).join(cores, "node").select("qid", "bid", "node", slot_bit(F.col("slot")).alias("mask"), zero.alias("cost"), zero.alias("depth"), F.lit(True).alias("fresh")).distinct()
-    states, bounds, log, seen_full, n = arriving, {}, [], 0, 0
+    states, waiting, rest, bounds, log, seen_full, n = arriving, None, None, {}, [], 0, 0
     while True:
         began = time.time()
-        nxt = _close_relationally(states, inner, bounds, score == "tree") if engine == "relational" else states.groupBy("bid").cogroup(inner.select(F.col("bid").alias("bid"), "src", "dst", "w").groupBy("bid")).applyInPandas(_local_round(fulls, bounds, score == "tree"), STATE)
+        # Only blocks that received something are dealt and closed again; the states of the others stay as they are.
+        live = inner if waiting is None else inner.join(waiting.select("bid").distinct(), "bid", "left_semi")
+        nxt = _close_relationally(states, live, bounds, score == "tree") if engine == "relational" else states.groupBy("bid").cogroup(live.select(F.col("bid").alias("bid"), "src", "dst", "w").groupBy("bid")).applyInPandas(_local_round(fulls, bounds, score == "tree"), STATE)
+        if waiting is not None:
+            nxt = nxt.select(*rest.columns).unionByName(rest)
         nxt = settle(nxt, "growth")
         if n:
             discard(previous)
@@ -104,12 +108,15 @@ def growth_search(graph: AnnotatedGraph, cores: DataFrame, queries: DataFrame, k
         seen_full = counts[0]
         if not sent or max_rounds is not None and n >= max_rounds:
             break
-        states = nxt.withColumn("fresh", F.lit(False)).unionByName(ship.withColumn("fresh", F.lit(True)))
+        waiting, old = ship, nxt.withColumn("fresh", F.lit(False))
+        touched = ship.select("bid").distinct()
+        states = old.join(touched, "bid", "left_semi").unionByName(ship.withColumn("fresh", F.lit(True)))
+        rest = old.join(touched, "bid", "left_anti")
         n += 1
     return rank_answers(full_answers(nxt, full, score), k), spark.createDataFrame(log, ROUNDS)
 
 
-def _close_relationally(states: DataFrame, inner: DataFrame, bounds: dict[int, int], merge: bool, most: int = 500) -> DataFrame:
+def _close_relationally(states: DataFrame, inner: DataFrame, bounds: dict[int, int], merge: bool) -> DataFrame:
     """The local closure by rounds of joins keyed by (qid, bid, node, mask)."""
     key = ["qid", "bid", "node", "mask"]
     best = F.struct("cost", "depth")
@@ -120,9 +127,7 @@ def _close_relationally(states: DataFrame, inner: DataFrame, bounds: dict[int, i
     start = old.join(new, key, "full_outer")
     better = F.col("new").isNotNull() & (F.col("old").isNull() | (F.col("new") < F.col("old")))
     now = settle(start.select(*key, F.when(better, F.col("new")).otherwise(F.col("old")).alias("best"), better.alias("fresh"), better.alias("ever")), "closure")
-    for _ in range(most):
-        if now.where("fresh").isEmpty():
-            break
+    while not now.where("fresh").isEmpty():  # ends: costs only fall, and weights are positive
         f = now.where("fresh")
         arcs = inner.withColumnRenamed("bid", "arc_bid")
         cand = f.join(arcs, (F.col("bid") == F.col("arc_bid")) & (F.col("node") == F.col("src"))).select("qid", "bid", F.col("dst").alias("node"), "mask", F.struct((F.col("best.cost") + F.col("w")).alias("cost"), (F.col("best.depth") + F.col("w")).alias("depth")).alias("cand"))

@@ -15,6 +15,7 @@ from graphkw.operators.halo import Halo, build_halo, candidate_blocks
 from graphkw.operators.kernel import INF, Block
 from graphkw.operators.rank import merge_topk, rank_answers
 from graphkw.operators.relax import relax, steiner_states
+from graphkw.plans.scratch import settle
 
 ANSWER = "qid long, bid int, root string, score long, depth long, explored long, tree_key string, matches array<struct<slot:int,node:string,dist:long>>, tree array<struct<a:string,b:string>>"
 
@@ -127,18 +128,22 @@ def certify(answers: DataFrame, tau: int, k: int) -> DataFrame:
     return answers.groupBy("qid").agg(F.max("score").alias("worst"), F.count(F.lit(1)).alias("n")).withColumn("certified", (F.col("worst") <= tau) & (F.col("n") >= k))
 
 
-def adaptive_search(graph, cores: DataFrame, queries: DataFrame, tau: int, k: int = 5, score: str = "tree", max_replication: float | None = None, most: int = 4) -> tuple[DataFrame, int]:
-    """Overlap search, rerun with the reach of the worst uncertified answer; (answers, final reach).
+def adaptive_search(graph, cores: DataFrame, queries: DataFrame, tau: int, k: int = 5, score: str = "tree", max_replication: float | None = None, most: int = 4) -> tuple[DataFrame, int, DataFrame]:
+    """Overlap search, rerun with the reach of the worst uncertified answer; (answers, final reach, certificate).
 
-    Exact after one rerun for distinct roots once k answers came back; queries with fewer stay uncertified.
+    Exact after one rerun for distinct roots once k answers came back; queries with fewer stay uncertified, and so
+    does what is uncertain after ``most`` reruns: the certificate (see ``certify``) says which.
     """
+    used = tau
     for _ in range(most):
-        answers = overlap_search(build_halo(graph, cores, tau, max_replication), queries, k, score)
-        worst = certify(answers, tau, k).where("not certified and n >= %d" % k).agg(F.max("worst")).first()[0]
+        used = tau
+        answers = settle(overlap_search(build_halo(graph, cores, used, max_replication), queries, k, score), "answers")
+        proof = certify(answers, used, k)
+        worst = proof.where("not certified and n >= %d" % k).agg(F.max("worst")).first()[0]
         if worst is None:
             break
         tau = worst
-    return answers, tau
+    return answers, used, proof
 
 
 def central_search(graph, queries: DataFrame, k: int = 5, score: str = "tree", distinct: str = "root", max_rows: int = 5_000_000, bound=INF) -> DataFrame:

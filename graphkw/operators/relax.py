@@ -1,8 +1,9 @@
 """Bounded multi-source relaxation and the subset program, as joins and aggregates.
 
-A round joins the improved states (the frontier) with the arcs, takes the minimum per key with map-side
-combining, and folds it into the best states with one outer join. Every round's states are a written
-table, so lineage stays flat and a lost executor costs one round at most.
+A round joins the improved states (the frontier) with the arcs and takes the minimum per key with map-side
+combining. Candidates that a known state already equals or beats are dropped, and only what improved is
+written: states are the union of the rounds' tables, merged now and then, so a round moves the frontier and
+reads, but never rewrites, the rest. Lineage stays flat and a lost executor costs one round at most.
 """
 
 from __future__ import annotations
@@ -12,45 +13,66 @@ from pyspark.sql import functions as F
 
 from graphkw.functions.keys import slot_bit
 from graphkw.model import full_masks, match_slots
+from graphkw.operators.kernel import INF, Block
 from graphkw.operators.rank import rank_answers
 from graphkw.plans.scratch import discard, settle
 
 
-def _fold(state: DataFrame, candidates: DataFrame, keys: list[str], value: str) -> DataFrame:
-    """state(keys, value, fresh) with candidates(keys, cand) folded in; fresh marks what improved."""
-    both = state.drop("fresh").join(candidates, keys, "full_outer")
-    better = F.col("cand").isNotNull() & (F.col(value).isNull() | (F.col("cand") < F.col(value)))
-    return both.select(*keys, F.when(better, F.col("cand")).otherwise(F.col(value)).alias(value), better.alias("fresh"))
+#: Rounds' tables that are read side by side before they are merged into one.
+TABLES = 12
 
 
-def _rounds(state: DataFrame, step, keys: list[str], value: str, name: str, most: int) -> DataFrame:
-    now = settle(state, name)
-    for _ in range(most):
-        if now.where("fresh").isEmpty():
-            return now.drop("fresh")
-        nxt = settle(_fold(now, step(now), keys, value), name)
-        discard(now)
-        now = nxt
-    raise RuntimeError(f"{name}: still improving after {most} rounds")
+def _union(parts: list[DataFrame]) -> DataFrame:
+    out = parts[0]
+    for p in parts[1:]:
+        out = out.unionByName(p)
+    return out
 
 
-def relax(arcs: DataFrame, seeds: DataFrame, keys: tuple[str, ...] = ("label",), limit: int | None = None, tag: str | None = None, most: int = 500) -> DataFrame:
+def _rounds(start: DataFrame, step, keys: list[str], value: str, name: str) -> DataFrame:
+    """Least ``value`` per keys once ``step(frontier, states)`` -> (keys, cand) improves nothing more.
+
+    Ends by itself: values never fall below zero and weights are positive. States may hold superseded values;
+    the frontier holds the newest.
+    """
+    frontier = settle(start, name)
+    parts, old = [frontier], []
+    while not frontier.isEmpty():
+        states = _union(parts)
+        cand = step(frontier, states)
+        # The side of the candidates is the small one: the states are only probed, and need no exchange then.
+        beaten = states.join(cand, keys).where(F.col(value) <= F.col("cand")).select(*keys)
+        nxt = settle(cand.join(beaten, keys, "left_anti").select(*keys, F.col("cand").alias(value)), name)
+        parts.append(nxt)
+        frontier = nxt
+        if len(parts) > TABLES:
+            merged = settle(_union(parts).groupBy(*keys).agg(F.min(value).alias(value)), name)
+            for done in [*old, *parts[:-1]]:
+                discard(done)
+            parts, old = [merged], [nxt]  # the frontier stays readable until the next merge
+    best = settle(_union(parts).groupBy(*keys).agg(F.min(value).alias(value)), name)
+    for done in [*old, *parts]:
+        discard(done)
+    return best
+
+
+def relax(arcs: DataFrame, seeds: DataFrame, keys: tuple[str, ...] = ("label",), limit: int | None = None, tag: str | None = None) -> DataFrame:
     """seeds(keys, node, dist[, tag]) -> least dist per (keys, node), walking arcs(src, dst, w).
 
     With ``tag`` the least (dist, tag) wins and tag travels along: which source reached the node.
     """
     value = F.struct(F.col("dist"), *([F.col(tag)] if tag else [])).alias("best")
     at = [*keys, "node"]
-    start = seeds.groupBy(*at).agg(F.min(value).alias("best")).withColumn("fresh", F.lit(True))
+    start = seeds.groupBy(*at).agg(F.min(value).alias("best"))
 
-    def step(now: DataFrame) -> DataFrame:
-        hop = now.where("fresh").join(arcs, F.col("node") == F.col("src"))
+    def step(frontier: DataFrame, states: DataFrame) -> DataFrame:
+        hop = frontier.join(arcs, F.col("node") == F.col("src"))
         far = F.col("best.dist") + F.col("w")
         hop = hop if limit is None else hop.where(far <= limit)
         moved = F.struct(far.alias("dist"), *([F.col(f"best.{tag}").alias(tag)] if tag else []))
         return hop.select(*keys, F.col("dst").alias("node"), moved.alias("cand")).groupBy(*at).agg(F.min("cand").alias("cand"))
 
-    done = _rounds(start, step, at, "best", "relax", most)
+    done = _rounds(start, step, at, "best", "relax")
     return done.select(*at, F.col("best.dist").alias("dist"), *([F.col(f"best.{tag}").alias(tag)] if tag else []))
 
 
@@ -60,6 +82,30 @@ def keyword_distances(arcs: DataFrame, keywords: DataFrame, kws: DataFrame, limi
     return relax(arcs, seeds, ("label",), limit)
 
 
+def dealt_distances(graph, kws: DataFrame, max_rows: int = 1_000_000) -> DataFrame:
+    """``keyword_distances`` of a small graph: keywords are dealt to tasks, each of which holds the whole graph.
+
+    The edges are collected and broadcast, so they are counted first; None if there are more than ``max_rows``.
+    """
+    if graph.edges.count() > max_rows:
+        return None
+    arcs = graph.arcs.select("src", "dst", "w").toPandas()  # at most 2 * max_rows rows
+    shipped = graph.edges.sparkSession.sparkContext.broadcast((arcs["src"].tolist(), arcs["dst"].tolist(), arcs["w"].tolist()))
+
+    def run(pdf):
+        import pandas as pd
+
+        src, dst, w = shipped.value
+        # Relaxation goes from src to dst, which a block walks from b to a.
+        block = Block({*src, *dst, *pdf["node"]}, dst, src, w, True)
+        dist, _ = block.distances(sorted({block.at[n] for n in pdf["node"]}))
+        rows = [(pdf["label"].iloc[0], n, d) for n, d in zip(block.ids, dist) if d < INF]
+        return pd.DataFrame(rows, columns=["label", "node", "dist"])
+
+    seeds = graph.keywords.join(F.broadcast(kws.select("kw").distinct()), "kw").select(F.col("kw").alias("label"), "node")
+    return seeds.groupBy("label").applyInPandas(run, "label string, node string, dist long")
+
+
 def paths_topk(distances: DataFrame, queries: DataFrame, k: int) -> DataFrame:
     """Answers by the sum of root-to-keyword distances: qid, rank, root, score, depth."""
     q = queries.join(full_masks(queries).select("qid", "m"), "qid")
@@ -67,7 +113,43 @@ def paths_topk(distances: DataFrame, queries: DataFrame, k: int) -> DataFrame:
     return rank_answers(per.where("n = m").select("qid", F.col("node").alias("root"), "score", "depth"), k)
 
 
-def steiner_states(arcs: DataFrame, seeds: DataFrame, bound: int | None = None, extra: tuple[str, ...] = (), most: int = 500) -> DataFrame:
+def packed_paths_topk(distances: DataFrame, queries: DataFrame, k: int, nodes_per_group: int = 4096) -> DataFrame:
+    """``paths_topk`` for very many queries over few keywords: qid, rank, root, score, depth.
+
+    Nodes are dealt to groups of about ``nodes_per_group``; a group lays its distances out as one row of numbers per
+    keyword, adds them up query by query and reports its k best roots of each, so that at most k rows per query
+    and group are shuffled. The batch of queries is collected: it is bounded by who asks.
+    """
+    asked: dict[int, list[str]] = {}
+    for r in queries.select("qid", "kw").collect():
+        asked.setdefault(r["qid"], []).append(r["kw"])
+    groups = max(1, distances.select("node").distinct().count() // nodes_per_group)
+
+    def best(pdf):
+        import numpy as np
+        import pandas as pd
+
+        names, at = np.unique(pdf["node"].to_numpy().astype(str), return_inverse=True)
+        rows = {}
+        far = np.int64(1) << np.int64(50)
+        for label, part in pd.DataFrame({"label": pdf["label"], "at": at, "dist": pdf["dist"]}).groupby("label"):
+            rows[label] = np.full(len(names), far)
+            rows[label][part["at"].to_numpy()] = part["dist"].to_numpy()
+        out = []
+        for qid, kws in asked.items():
+            if any(w not in rows for w in kws):
+                continue
+            score, depth = sum(rows[w] for w in kws), np.maximum.reduce([rows[w] for w in kws])
+            some = np.flatnonzero(score <= min(far - 1, int(np.partition(score, min(k, len(score)) - 1)[min(k, len(score)) - 1])))
+            for i in some[np.lexsort((some, depth[some], score[some]))[:k]]:
+                out.append((qid, str(names[i]), int(score[i]), int(depth[i])))
+        return pd.DataFrame(out, columns=["qid", "root", "score", "depth"])
+
+    dealt = distances.select("label", "node", "dist", F.pmod(F.xxhash64("node"), F.lit(groups)).alias("deal"))
+    return rank_answers(dealt.groupBy("deal").applyInPandas(best, "qid long, root string, score long, depth long"), k)
+
+
+def steiner_states(arcs: DataFrame, seeds: DataFrame, bound: int | None = None, extra: tuple[str, ...] = ()) -> DataFrame:
     """Subset program: seeds(qid, slot, node) -> least (cost, depth) per (qid, [extra], node, mask).
 
     A state grows along an arc or merges with a state of disjoint mask at its node. ``extra`` keys, such
@@ -75,24 +157,23 @@ def steiner_states(arcs: DataFrame, seeds: DataFrame, bound: int | None = None,
     """
     at = ["qid", *extra, "node", "mask"]
     zero = F.struct(F.lit(0).cast("long").alias("cost"), F.lit(0).cast("long").alias("depth"))
-    start = seeds.select("qid", *extra, "node", slot_bit(F.col("slot")).alias("mask")).distinct().select(*at, zero.alias("best"), F.lit(True).alias("fresh"))
+    start = seeds.select("qid", *extra, "node", slot_bit(F.col("slot")).alias("mask")).distinct().select(*at, zero.alias("best"))
 
-    def step(now: DataFrame) -> DataFrame:
-        f = now.where("fresh")
+    def step(f: DataFrame, states: DataFrame) -> DataFrame:
         on = F.col("node") == F.col("src")
         a = arcs
         for x in extra:
             a = a.withColumnRenamed(x, f"arc_{x}")
             on = on & (F.col(x) == F.col(f"arc_{x}"))
         grow = f.join(a, on).select("qid", *extra, F.col("dst").alias("node"), "mask", F.struct((F.col("best.cost") + F.col("w")).alias("cost"), (F.col("best.depth") + F.col("w")).alias("depth")).alias("cand"))
-        other = now.select("qid", *extra, "node", F.col("mask").alias("mask2"), F.col("best").alias("best2"))
+        other = states.select("qid", *extra, "node", F.col("mask").alias("mask2"), F.col("best").alias("best2"))
         both = F.struct((F.col("best.cost") + F.col("best2.cost")).alias("cost"), F.greatest("best.depth", "best2.depth").alias("depth"))
         merge = f.join(other, ["qid", *extra, "node"]).where(F.col("mask").bitwiseAND(F.col("mask2")) == 0).select("qid", *extra, "node", F.col("mask").bitwiseOR(F.col("mask2")).alias("mask"), both.alias("cand"))
         out = grow.unionByName(merge)
         out = out if bound is None else out.where(F.col("cand.cost") <= bound)
         return out.groupBy(*at).agg(F.min("cand").alias("cand"))
 
-    done = _rounds(start, step, at, "best", "steiner", most)
+    done = _rounds(start, step, at, "best", "steiner")
     return done.select(*at, F.col("best.cost").alias("cost"), F.col("best.depth").alias("depth"))
 
 

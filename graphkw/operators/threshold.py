@@ -9,7 +9,8 @@ from graphkw.functions.keys import hex_number
 from graphkw.model import AnnotatedGraph
 from graphkw.operators.halo import build_halo
 from graphkw.operators.overlap import overlap_search
-from graphkw.operators.relax import keyword_distances, paths_topk
+from graphkw.operators.relax import dealt_distances, keyword_distances, packed_paths_topk, paths_topk
+from graphkw.plans.scratch import settle
 
 
 def sample_queries(graph: AnnotatedGraph, m: int, s: int = 1000, seed: int = 42, dist: str = "uniform", first_qid: int = 0) -> DataFrame:
@@ -19,19 +20,16 @@ def sample_queries(graph: AnnotatedGraph, m: int, s: int = 1000, seed: int = 42,
     from the distinct keywords, ``frequency`` from the annotations. Each query draws 4 m times and keeps
     its first m distinct words; a query that cannot fill m slots is left out.
     """
-    kws = graph.keywords
-    if dist == "uniform":
-        kws = kws.select("kw").distinct()
-        order = ["kw"]
-    else:
-        order = ["kw", "node"]
-    # One row per keyword (or annotation) to be ranked: a vocabulary, not the graph.
-    ranked = kws.select("kw", (F.row_number().over(Window.orderBy(*order)) - 1).alias("at"))
-    n = ranked.count()
+    # One row per keyword: a vocabulary, not the graph. A keyword takes the places [at, until) of the draw.
+    vocabulary = graph.keywords.groupBy("kw").agg((F.count(F.lit(1)) if dist == "frequency" else F.lit(1).cast("long")).alias("times"))
+    until = F.sum("times").over(Window.orderBy("kw").rowsBetween(Window.unboundedPreceding, 0))
+    ranked = settle(vocabulary.select("kw", (until - F.col("times")).alias("begin"), until.alias("until")), "vocabulary")
+    n = ranked.agg(F.max("until")).first()[0] or 0
     spark = graph.keywords.sparkSession
     draws = spark.range(first_qid, first_qid + s).select(F.col("id").alias("qid"), F.explode(F.sequence(F.lit(0), F.lit(4 * m - 1))).alias("j"))
     draws = draws.withColumn("at", hex_number(F.concat_ws("/", F.lit(str(seed)), "qid", "j")) % max(n, 1))
-    drawn = draws.join(ranked, "at").groupBy("qid", "kw").agg(F.min("j").alias("j"))
+    place = (F.col("at") == F.col("begin")) if dist == "uniform" else (F.col("at") >= F.col("begin")) & (F.col("at") < F.col("until"))
+    drawn = draws.join(F.broadcast(ranked) if dist == "frequency" else ranked, place).groupBy("qid", "kw").agg(F.min("j").alias("j"))
     slots = drawn.withColumn("slot", F.row_number().over(Window.partitionBy("qid").orderBy("j")) - 1).where(F.col("slot") < m)
     return slots.withColumn("n", F.count(F.lit(1)).over(Window.partitionBy("qid"))).where(F.col("n") == m).select("qid", F.col("slot").cast("int").alias("slot"), "kw")
 
@@ -50,20 +48,41 @@ def longest_path(answers: DataFrame, k: int, longest_of: str = "kth") -> DataFra
     return answers.where(F.col("rank") <= k).groupBy("qid").agg(F.max("depth").alias("longest"), F.max("rank").alias("n")).where(F.col("n") == k).drop("n")
 
 
-def sample_longest(graph: AnnotatedGraph, queries: DataFrame, k: int, longest_of: str = "kth", score: str = "paths", engine: str = "relational") -> DataFrame:
+def sample_longest(graph: AnnotatedGraph, queries: DataFrame, k: int, longest_of: str = "kth", score: str = "paths", engine: str = "packed", max_rows: int = 5_000_000) -> DataFrame:
     """samples(qid, longest) of queries evaluated over a whole graph or portion.
 
-    engine relational: every distinct keyword is relaxed once, whatever the number of queries. engine
-    kernel: the whole graph as one block; for graphs that fit one worker.
+    For ``paths`` every distinct keyword is relaxed once, whatever the number of queries (dealt to tasks while the
+    graph is small enough to be broadcast); engine packed then adds distances up in groups of nodes, engine
+    relational does all by joins. ``tree`` answers come from the whole graph as
+    one block, which is refused beyond ``max_rows`` nodes and edges: evaluate on a ``portion`` then.
     """
-    if engine == "kernel" or score == "tree":
+    if score == "tree":
+        rows = graph.nodes.count() + graph.edges.count()
+        if rows > max_rows:
+            raise ValueError(f"{rows} rows are too many for one block; evaluate the samples on a portion")
         one = build_halo(graph, graph.nodes.select("node", F.lit(0).alias("bid")), 0, None, persist=False)
         answers = overlap_search(one, queries, k, score)
     else:
-        answers = paths_topk(keyword_distances(graph.arcs, graph.keywords, queries.select("kw")), queries, k)
+        distances = dealt_distances(graph, queries.select("kw")) if engine == "packed" else None
+        if distances is None:
+            distances = keyword_distances(graph.arcs, graph.keywords, queries.select("kw"))
+        answers = (packed_paths_topk if engine == "packed" else paths_topk)(settle(distances, "distances"), queries, k)
     return longest_path(answers, k, longest_of)
 
 
+def sample_sizes(graph: AnnotatedGraph, sizes: tuple[int, ...], k: int, s: int = 1000, first_qid: int = 0, longest_of: str = "kth", seed: int = 42) -> DataFrame:
+    """samples(m, qid, longest) for several query sizes: one relaxation for the keywords of all of them.
+
+    Query qid of size m is kept apart as m * 2**32 + qid while it is evaluated.
+    """
+    out = None
+    for m in sizes:
+        q = sample_queries(graph, m, s, seed, first_qid=first_qid).select((F.col("qid") + F.lit(m << 32)).alias("qid"), "slot", "kw")
+        out = q if out is None else out.unionByName(q)
+    got = sample_longest(graph, settle(out, "sampled"), k, longest_of)
+    return got.select(F.shiftright("qid", 32).cast("int").alias("m"), F.col("qid").bitwiseAND((1 << 32) - 1).alias("qid"), "longest")
+
+
 def reach_threshold(samples: DataFrame, z: float = 3.0, ddof: int = 1, rule: str = "sigma", p: float = 0.997, by: tuple[str, ...] = ()) -> DataFrame:
     """thresholds(by, n, mu, sigma, tau): mean + z deviations, or the p-quantile (our ablation); tau rounds up."""
     dev = F.stddev_samp("longest") if ddof else F.stddev_pop("longest")

@@ -23,7 +23,9 @@ REACH = 1_500_000
 NEAR = 300_000
 ASKED = {0: "k69 k12", 1: "k69 k12 k33", 2: "k5 k77", 3: "k1 k42 k7"}
 PAIR = {0: "k69 k12", 2: "k5 k77"}
-SAMPLES = 20
+SAMPLES = 1000
+#: Query sizes whose thresholds are estimated.
+SIZES = (2, 4, 6, 8)
 
 REGISTRY: dict[str, tuple] = {}
 
@@ -168,7 +170,7 @@ def m1_sample_queries(spark, sf):
 def _samples(spark, sf, m=2, s=SAMPLES, first=0):
     g = timeline(spark, sf)
     q = threshold.sample_queries(g, m, s, first_qid=first)
-    return settle(threshold.sample_longest(g, settle(q, "samples_asked"), K, engine="kernel"), "samples")
+    return settle(threshold.sample_longest(g, settle(q, "samples_asked"), K), "samples")
 
 
 def _sampled(*more: str, body: str, m: int = 2) -> str:
@@ -200,9 +202,66 @@ def n5_cumulative(spark, sf):
     return threshold.cumulative(_samples(spark, sf)).select("longest", F.round("share", 9).alias("share"))
 
 
-@registered(_sampled(body=f"select count(*) n, round(avg((longest <= {REACH})::int), 6) covered from sm"))
-def c6_coverage(spark, sf):
-    return measures.coverage(_samples(spark, sf), REACH).select("n", F.round("covered", 6).alias("covered"))
+TAU = "cast(ceil(avg(longest) + 3 * stddev_samp(longest)) as bigint) tau"
+
+
+def _per_size(body: str, *more: str, first: int = 0, sizes: tuple[int, ...] = SIZES) -> str:
+    """One select per query size over sm(qid, longest), all united; ``{m}`` stands for the size."""
+    one = lambda m: o.sql(o.G1, o.samples(m, SAMPLES, first), o.distances(), o.paths(K), f"sm as (select qid, depth longest from ans where rank = {K})", *more, body=body.replace("{m}", str(m)))
+    return " union all ".join(f"select * from ({one(m)})" for m in sizes)
+
+
+def _sizes(spark, sf, sizes=SIZES, first=0):
+    return settle(threshold.sample_sizes(timeline(spark, sf), sizes, K, SAMPLES, first), "samples")
+
+
+@registered(_per_size(f"select {{m}} m, count(*) n, round(avg(longest), 3) mu, round(stddev_samp(longest), 3) sigma, {TAU} from sm"))
+def w1_threshold(spark, sf):
+    """The reach by query size, from a thousand samples each."""
+    t = threshold.reach_threshold(_sizes(spark, sf), by=("m",))
+    return t.select("m", "n", F.round("mu", 3).alias("mu"), F.round("sigma", 3).alias("sigma"), "tau")
+
+
+@registered(_per_size("select {m} m, bucket, n, round(ratio, 9) ratio, round(avg(ratio) over (order by bucket rows between 1 preceding and 1 following), 9) smoothed from f", "r as (select min(longest) lo, greatest(1, max(longest) - min(longest)) wide, count(*) n from sm)", "c as (select cast(least(19, floor((longest - lo) * 20 / wide)) as integer) bucket, count(*) n from sm, r group by 1)", "f as (select cast(i as integer) bucket, coalesce(c.n, 0) n, coalesce(c.n, 0) / (select n from r) ratio from range(20) t(i) left join c on c.bucket = i)"))
+def w1_hist(spark, sf):
+    """Distribution of the longest paths for each query size."""
+    s, out = _sizes(spark, sf), None
+    for m in SIZES:
+        h = threshold.longest_histogram(s.where(F.col("m") == m)).select(F.lit(m).alias("m"), "bucket", "n", F.round("ratio", 9).alias("ratio"), F.round("smoothed", 9).alias("smoothed"))
+        out = h if out is None else out.unionByName(h)
+    return out
+
+
+@registered(_per_size("select {m} m, count(*) n, round(avg(p3) / pow(avg(p2), 1.5), 6) skewness, round(avg(p4) / pow(avg(p2), 2) - 3, 6) kurtosis, round(avg((abs(longest - mu) <= sd)::int), 6) within1, round(avg((abs(longest - mu) <= 2 * sd)::int), 6) within2, round(avg((abs(longest - mu) <= 3 * sd)::int), 6) within3 from (select longest, mu, sd, pow(longest - mu, 2) p2, pow(longest - mu, 3) p3, pow(longest - mu, 4) p4 from sm, z)", "z as (select avg(longest) mu, stddev_samp(longest) sd from sm)"))
+def w1_normality(spark, sf):
+    """How normal the longest paths are: skewness, excess kurtosis, shares within 1, 2 and 3 deviations."""
+    s, out = _sizes(spark, sf), None
+    for m in SIZES:
+        n = measures.normality(s.where(F.col("m") == m)).select(F.lit(m).alias("m"), "n", *(F.round(c, 6).alias(c) for c in ("skewness", "kurtosis", "within1", "within2", "within3")))
+        out = n if out is None else out.unionByName(n)
+    return out
+
+
+@registered()
+def w1_ks(spark, sf):
+    """Largest distance of each size's samples from the normal of the same mean and deviation."""
+    s = _sizes(spark, sf)
+    return spark.createDataFrame([(m, measures.ks_distance(s.where(F.col("m") == m))) for m in SIZES], "m int, ks double")
+
+
+HELD = " union all ".join(f"select {m} m, tau, n, covered from (with a as ({o.sql(o.G1, o.samples(m, SAMPLES), o.distances(), o.paths(K), body=f'select {TAU} from ans_k').replace('ans_k', f'(select depth longest from ans where rank = {K})')}), h as ({o.sql(o.G1, o.samples(m, SAMPLES, SAMPLES), o.distances(), o.paths(K), body=f'select depth longest from ans where rank = {K}')}) select max(tau) tau, count(*) n, round(avg((longest <= tau)::int), 6) covered from a, h)" for m in (2, 4))
+
+
+@registered(HELD)
+def c6_heldout(spark, sf):
+    """Coverage of the estimated reach on a thousand other queries of the same size (nominal 0.997)."""
+    g, out = timeline(spark, sf), None
+    learnt = settle(threshold.sample_sizes(g, (2, 4), K, SAMPLES), "samples")
+    held = settle(threshold.sample_sizes(g, (2, 4), K, SAMPLES, SAMPLES), "samples")
+    for r in threshold.reach_threshold(learnt, by=("m",)).collect():  # a row per size
+        row = measures.coverage(held.where(F.col("m") == r["m"]), r["tau"]).select(F.lit(r["m"]).alias("m"), F.lit(r["tau"]).alias("tau"), "n", F.round("covered", 6).alias("covered"))
+        out = row if out is None else out.unionByName(row)
+    return out
 
 
 @registered(o.sql(o.G1, body=f"select node, cast({o.hexnum('node')} % {BLOCKS} as integer) bid from nodes"))

@@ -6,7 +6,8 @@ import pytest
 from pyspark.sql import functions as F
 
 from graphkw.model import check_graph, queries_from
-from graphkw.operators import blocks, growth, halo, overlap, relax
+from graphkw.operators import blocks, growth, halo, overlap, relax, threshold
+from graphkw.operators.search import KeywordSearch
 from graphkw.plans.planner import choose
 from graphkw.sources.graphs import TOY_EDGES, TOY_KEYWORDS, toy_graph
 
@@ -85,8 +86,10 @@ def test_overlap_errs_to_one_side_and_adapts(toy):
     h7 = halo.build_halo(g, cores, 700_000)
     assert got(overlap.overlap_search(h7, q))[1] == TREE[1]
     assert got(overlap.overlap_search(h7, q, engine="relational")) == got(overlap.overlap_search(h7, q, prune=True))
-    answers, reach = overlap.adaptive_search(g, cores, q, 400_000)
+    answers, reach, proof = overlap.adaptive_search(g, cores, q, 400_000)
     assert got(answers)[1] == TREE[1] and reach == 900_000
+    sure = {r["qid"] for r in proof.where("certified").collect()}
+    assert {0, 1, 3} <= sure and all(got(answers)[i] == TREE[i] for i in sure)
 
 
 def test_disjoint_blocks_miss_crossing_answers(toy):
@@ -130,3 +133,35 @@ def test_planner():
     assert choose(10**7, 10**7, 9.0, 5, 2).method == "growth"
     assert choose(10**7, 10**7, 1.5, 10**5, 2).method == "overlap-kernel"
     assert choose(10**7, 10**7, 1.5, 10**8, 2).method == "overlap-relational"
+
+
+def test_packed_samples_agree_with_joins(toy):
+    g, cores, q = toy
+    joined = relax.keyword_distances(g.arcs, g.keywords, q)
+    dealt = relax.dealt_distances(g, q)
+    assert sorted(map(tuple, dealt.collect())) == sorted((r["label"], r["node"], r["dist"]) for r in joined.collect())
+    assert relax.dealt_distances(g, q, max_rows=3) is None
+    for group in (3, 4096):
+        assert got(relax.packed_paths_topk(dealt, q, 5, group)) == PATHS
+    whole = threshold.sample_longest(g, q, 5)
+    assert sorted(map(tuple, whole.collect())) == sorted(map(tuple, threshold.sample_longest(g, q, 5, engine="relational").collect()))
+    part = threshold.portion(g, cores, [0, 1])
+    assert part.nodes.count() == 8 and check_graph(part).agg(F.sum("n")).first()[0] == 0
+    assert threshold.sample_longest(part, q, 1, "max_topk").count() >= 1
+    with pytest.raises(ValueError):
+        threshold.sample_longest(g, q, 5, score="tree", max_rows=3)
+
+
+def test_threshold_feeds_the_blocks_that_are_searched(toy):
+    g, cores, q = toy
+    s = KeywordSearch(g, max_replication=4.0).blocks(3).thresholds((1, 2, 3), k=2, s=40)
+    assert set(s.reach) == {1, 2, 3} and s.reach[1] <= s.reach[3] and s.reach_of(5) == s.reach[3]
+    answers = s.search(q, k=2)
+    exact = {k: v[:2] for k, v in TREE.items()}
+    for qid, rows in got(answers).items():
+        assert all(a >= b for (a, _), (b, _) in zip(rows, exact[qid]))
+    sure = {r["qid"] for r in s.certified(answers).where("certified").collect()}
+    assert sure and all(got(answers)[i] == exact[i] for i in sure)
+    tight = KeywordSearch(g, max_replication=1.01).blocks(3).thresholds((2, 3), k=2, s=40)
+    refused = got(tight.search(q, k=2))
+    assert tight.decision.method == "growth" and refused == {k: v for k, v in exact.items()}
