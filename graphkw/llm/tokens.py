@@ -67,7 +67,7 @@ class PrefixCounter:
         self.word = regex.compile(r"'s|'t|'re|'ve|'m|'ll|'d| ?\p{L}+| ?\p{N}+| ?[^\s\p{L}\p{N}]+|\s+(?!\S)|\s+")
         self.cut = regex.compile(r"(?<=\S) (?=\S)")
         self.odd = regex.compile(r"\s\s")
-        self.simple = regex.compile(r"[!-&(-~]+").fullmatch
+        self.simple = regex.compile(r"[^\s']+").fullmatch
         self.marks = regex.compile("|".join(map(regex.escape, self.special))) if special else None
         self.bytes_of = {v: k for k, v in self.ids.items()}
         ids = self.ids
@@ -181,16 +181,34 @@ class PrefixCounter:
 
     def learn(self, words) -> None:
         """Solve many pre-tokens; in sorted order each goes on from the prefix it shares with the one before."""
+        import numpy as np
+
         before, last, count = b"", [-1], [0]
+        names, raws, flat, known, extend = [], [], [], self.words, self._extend
         for raw, w in sorted((w.encode(), w) for w in words):
             k, most = 0, min(len(raw), len(before))
             while k < most and raw[k] == before[k]:
                 k += 1
             del last[k + 1 :], count[k + 1 :]
-            self._extend(raw, last, count)
-            self.words[w] = tuple(count)
-            self.word_steps[w] = self._steps(count[1:])
+            extend(raw, last, count)
+            known[w] = tuple(count)
+            names.append(w)
+            raws.append(raw)
+            flat += count[1:]
             before = raw
+        if not names:
+            return
+        # Steps of all words at once, at the bytes that end a code point.
+        x = np.frombuffer(b"".join(raws), np.uint8)
+        ends = np.r_[(x[1:] & 0xC0) != 0x80, True]
+        size = np.fromiter(map(len, raws), np.int64, len(raws))
+        counts, first = np.array(flat, np.int64)[ends], np.cumsum(ends)[np.cumsum(size) - size] - ends[np.cumsum(size) - size]
+        steps = np.diff(counts, prepend=0)
+        steps[first] = counts[first]
+        if np.abs(steps).max() > 32767:
+            raise OverflowError("a step of a prefix table exceeds 16 bits")
+        packed, edge = steps.astype("<i2").tobytes(), [*(2 * first).tolist(), 2 * len(steps)]
+        self.word_steps.update((w, packed[i:j]) for w, i, j in zip(names, edge, edge[1:]))
 
     def _counts(self, word: str):
         got = self.words.get(word)
@@ -268,7 +286,7 @@ class PrefixCounter:
         self.learn({w for x in words.values() for w in x}.difference(self.words))
         of_word = self.word_steps.__getitem__
         for p, x in words.items():
-            # ASCII without inner space or apostrophe: each byte is a code point and every pre-token starts a new count.
+            # Without inner space or apostrophe every pre-token starts a new count.
             steps[p] = b"".join(map(of_word, x)) if self.simple(p) else self._steps(self._piece(" " + p))
         of = steps.__getitem__
         return [
