@@ -1,7 +1,7 @@
-"""The registered queries: every method, variant, baseline, measure and workload on small fixed inputs.
+"""The registered queries: every method, variant, baseline, measure and workload on fixed inputs.
 
-Full sweeps are in ``bench/``. ``REGISTRY`` maps a name to its callable and its DuckDB SQL (None where
-SQL does not express it; such queries are covered by property tests).
+Times are taken by ``bench.py``. ``REGISTRY`` maps a name to its callable and its DuckDB SQL (None where
+SQL does not express it; such queries are covered by tests).
 """
 
 from __future__ import annotations
@@ -13,6 +13,7 @@ from graphkw import oracles as o
 from graphkw.functions.keys import display_weight
 from graphkw.model import AnnotatedGraph, describe_graph, match_slots, queries_from
 from graphkw.operators import blocks, growth, halo, measures, overlap, rank, relax, threshold
+from graphkw.operators.search import KeywordSearch
 from graphkw.plans.scratch import settle
 from graphkw.sources import graphs, markup
 from graphkw.sources.tables import load_table
@@ -242,6 +243,14 @@ def w1_normality(spark, sf):
     return out
 
 
+@registered()
+def m17_from_threshold(spark, sf):
+    """Overlap search with the reach that the samples of each query size ask for, and what is certain of it."""
+    s = KeywordSearch(timeline(spark, sf), 8.0).blocks(BLOCKS).thresholds((2, 3), K)
+    answers = settle(s.search(queries_from(spark, ASKED)), "answers")
+    return answers.join(s.certified(answers).select("qid", "certified"), "qid").select("qid", F.col("rank").cast("int").alias("rank"), "root", "score", "depth", "reach", "certified")
+
+
 @registered()
 def w1_ks(spark, sf):
     """Largest distance of each size's samples from the normal of the same mean and deviation."""
