@@ -9,7 +9,7 @@ import pytest
 from graphkw.queries import REGISTRY
 
 SF = "/root/testdata/sf0.001"
-NAMES = ["g1_edges", "g2_edges", "g3_edges", "g5_edges", "weights_check", "degree_stats", "m1_sample_queries", "m8_range_blocks", "m11_halo", "m17_overlap_tree", "m17_overlap_paths", "b1_disjoint", "b2_growth_tree", "c2_accuracy", "n3_succession", "j9_asof", "r3_windows"]
+NAMES = ["g1_edges", "g2_edges", "g3_edges", "g5_edges", "weights_check", "degree_stats", "m1_sample_queries", "c6_heldout", "m8_range_blocks", "m11_halo", "m17_overlap_tree", "m17_overlap_paths", "b1_disjoint", "b2_growth_tree", "c2_accuracy", "n3_succession", "j9_asof", "r3_windows"]
 
 
 @pytest.fixture(scope="module")
