@@ -1,13 +1,16 @@
 """Mixing sources to target weights by iterative proportional fitting; DataFrame functions only.
 
 Documents fall into cells of source, language and topic; a cell's mass is its tokens (white-space
-words). Raking scales the cells' masses until the source, language and topic marginals meet their
-targets. The inclusion probability of a cell's documents is its scaling times one constant, at most 1,
-and the constant makes the expected tokens a chosen share of the corpus. A document is kept when a hash
-of its id, read as a number in [0, 1), lies under its probability: the same rows at every run.
+words). A dimension's goals are its target shares of the tokens to keep; no value can give more than it
+holds, so goals beyond that stop there and the rest is dealt to the other values by their shares. Raking
+scales the cells' weights until the three marginals meet their goals; a weight stops at its cell's mass,
+and later sweeps make the others up for it. A cell's inclusion probability is weight over mass. A document
+is kept when a hash of its id, read as a number in [0, 1), lies under its probability: the same rows at
+every run. ``balance`` gives target, goal and reached share of each value.
 
 Edge cases: null source or lang form a cell of their own (''), null texts have no tokens; a cell
-without tokens has probability 1; a null doc_id hashes as ''; an empty table gives no rows.
+without tokens has probability 1; a null doc_id hashes as ''; an empty table gives no rows; input columns
+named like the cells' are kept by ``mix`` as they were.
 """
 
 from __future__ import annotations
@@ -18,7 +21,9 @@ from pyspark.sql import functions as F
 from graphkw.llm import common
 
 DIMS = ("source", "lang", "topic")
-SWEEPS = 8
+#: Sweeps over the three dimensions; a table is written after every WRITE_EVERY of them.
+SWEEPS = 16
+WRITE_EVERY = 4
 #: Default targets: shares proportional to the marginal mass to this power (below 1 lifts small ones).
 FLATTEN = 0.5
 KEEP = 0.7
@@ -44,53 +49,73 @@ def with_cells(documents: DataFrame) -> DataFrame:
     return out.withColumns({"mix_source": F.coalesce("source", F.lit("")), "mix_lang": F.coalesce("lang", F.lit("")), "mix_topic": topic_of(text, F.col("mix_tokens")), "mix_u": u})
 
 
-def rake(cells: DataFrame, targets: DataFrame | None = None, sweeps: int = SWEEPS, flatten: float = FLATTEN) -> DataFrame:
-    """cells (mix_source, mix_lang, mix_topic, mass) -> the same plus ``weight``, whose marginals meet the targets.
+def goals(cells: DataFrame, d: str, targets: DataFrame | None, keep: float, flatten: float) -> DataFrame:
+    """mix_<d>, share, goal_<d>: tokens to keep of each value of a dimension, at most what it holds.
 
-    targets: dim, value, share (shares of a dim sum to 1); by default flattened marginal shares.
+    Values are taken by share over mass, greatest first: the first whose part of what is left fits fixes the scale.
+    """
+    c = f"mix_{d}"
+    marginal = cells.where("mass > 0").groupBy(c).agg(F.sum("mass").cast("double").alias("m"))
+    if targets is None:
+        marginal = marginal.withColumn("s", F.pow("m", F.lit(flatten)))
+    else:
+        marginal = marginal.join(targets.where(F.col("dim") == d).select(F.col("value").alias(c), F.col("share").alias("s")), c, "left").fillna(0.0, ["s"])
+    order = Window.orderBy(F.desc(F.col("s") / F.col("m")), c)  # one row per value of the dimension
+    before, whole = order.rowsBetween(Window.unboundedPreceding, -1), order.rowsBetween(Window.unboundedPreceding, Window.unboundedFollowing)
+    room = F.lit(keep) * F.sum("m").over(whole) - F.coalesce(F.sum("m").over(before), F.lit(0.0))
+    left = F.sum("s").over(whole) - F.coalesce(F.sum("s").over(before), F.lit(0.0))
+    scaled = marginal.withColumns({"scale": F.when(left > 0, room / left), "at": F.row_number().over(order), "all_s": F.sum("s").over(whole)})
+    scale = F.min_by("scale", F.when((F.col("scale") * F.col("s") <= F.col("m")) & (F.col("scale") >= 0), F.col("at"))).over(Window.partitionBy())
+    return scaled.select(c, (F.col("s") / F.col("all_s")).alias("share"), F.least("m", F.coalesce(scale * F.col("s"), "m")).alias(f"goal_{d}"))
+
+
+def rake(cells: DataFrame, targets: DataFrame | None = None, keep: float = KEEP, sweeps: int = SWEEPS, flatten: float = FLATTEN) -> DataFrame:
+    """cells (mix_source, mix_lang, mix_topic, mass) -> the same plus ``weight``, the tokens to keep, at most mass.
+
+    targets: dim, value, share; by default the marginal masses to the power ``flatten``. Cells without mass go.
     """
     cols = [f"mix_{d}" for d in DIMS]
-    whole = cells.agg(F.sum("mass").cast("double")).first()[0]
     now = cells.where("mass > 0").withColumn("weight", F.col("mass").cast("double"))
     for d, c in zip(DIMS, cols):
-        marginal = cells.where("mass > 0").groupBy(c).agg(F.sum("mass").cast("double").alias("m"))
-        if targets is None:
-            total = marginal.agg(F.sum(F.pow("m", F.lit(flatten)))).first()[0]
-            goal = marginal.select(c, (F.pow("m", F.lit(flatten)) / F.lit(total) * F.lit(whole)).alias(f"goal_{d}"))
-        else:
-            goal = targets.where(F.col("dim") == d).select(F.col("value").alias(c), (F.col("share") * F.lit(whole)).alias(f"goal_{d}"))
-        now = now.join(goal, c, "left").fillna(0.0, [f"goal_{d}"])
+        now = now.join(goals(cells, d, targets, keep, flatten).drop("share"), c)
     now = common.written(now, "raking")
-    for _ in range(sweeps):
+    for first in range(0, sweeps, WRITE_EVERY):
         step = now
-        for d, c in zip(DIMS, cols):
-            have = F.sum("weight").over(Window.partitionBy(c))
-            step = step.withColumn("weight", F.when(have > 0, F.col("weight") * F.col(f"goal_{d}") / have).otherwise(F.lit(0.0)))
+        for _ in range(first, min(sweeps, first + WRITE_EVERY)):
+            for d, c in zip(DIMS, cols):
+                have = F.sum("weight").over(Window.partitionBy(c))
+                scaled = F.when(have > 0, F.col("weight") * F.col(f"goal_{d}") / have).otherwise(F.lit(0.0))
+                step = step.withColumn("weight", F.least(F.col("mass").cast("double"), scaled))
         before, now = now, common.written(step, "raking")
         common.forget(before)
     return now.select(*cols, "mass", "weight")
 
 
-def calibrate(raked: DataFrame, keep: float = KEEP) -> DataFrame:
-    """Adds ``prob``: weight / mass times one constant, at most 1, with expected kept mass ``keep`` times all."""
-    order = Window.orderBy(F.desc("factor"), *(f"mix_{d}" for d in DIMS))  # one row per cell, not per document
-    up_to = order.rowsBetween(Window.unboundedPreceding, -1)
-    everything = order.rowsBetween(Window.unboundedPreceding, Window.unboundedFollowing)
-    f = raked.withColumn("factor", F.col("weight") / F.col("mass"))
-    room = F.lit(keep) * F.sum("mass").over(everything) - F.coalesce(F.sum("mass").over(up_to), F.lit(0))
-    left = F.sum("weight").over(everything) - F.coalesce(F.sum("weight").over(up_to), F.lit(0.0))
-    f = f.withColumns({"c": F.when(left > 0, room / left), "at": F.row_number().over(order)})
-    pick = f.where((F.col("c") * F.col("factor") <= 1) & (F.col("c") > 0)).agg(F.min_by("c", "at")).first()[0]
-    prob = F.lit(1.0) if pick is None else F.least(F.lit(1.0), F.col("factor") * F.lit(pick))
-    return f.withColumn("prob", prob).drop("c", "at", "factor")
+def balance(cells: DataFrame, raked: DataFrame, targets: DataFrame | None = None, keep: float = KEEP, flatten: float = FLATTEN) -> DataFrame:
+    """dim, value, target, goal, reached: shares of the kept tokens asked for, possible and expected."""
+    all_rows = Window.partitionBy()
+    parts = []
+    for d in DIMS:
+        c = f"mix_{d}"
+        got = raked.groupBy(c).agg(F.sum("weight").alias("w"))
+        one = goals(cells, d, targets, keep, flatten).join(got, c)
+        parts.append(one.select(F.lit(d).alias("dim"), F.col(c).alias("value"), F.col("share").alias("target"),
+                                (F.col(f"goal_{d}") / F.sum(f"goal_{d}").over(all_rows)).alias("goal"), (F.col("w") / F.sum("w").over(all_rows)).alias("reached")))
+    return parts[0].unionByName(parts[1]).unionByName(parts[2])
+
+
+def cells_of(rows: DataFrame) -> DataFrame:
+    return rows.groupBy(*(f"mix_{d}" for d in DIMS)).agg(F.sum("mix_tokens").alias("mass"))
 
 
 def mixed(documents: DataFrame, targets: DataFrame | None = None, keep: float = KEEP) -> DataFrame:
     """documents plus their cell columns, ``mix_prob`` and ``mix_kept``."""
     rows = with_cells(documents)
     cols = [f"mix_{d}" for d in DIMS]
-    cells = common.written(rows.groupBy(*cols).agg(F.sum("mix_tokens").alias("mass")), "mix_cells")
-    probs = common.written(calibrate(rake(cells, targets), keep).select(*cols, F.col("prob").alias("mix_prob")), "mix_probs")
+    cells = common.written(cells_of(rows), "mix_cells")
+    raked = rake(cells, targets, keep)
+    probs = common.written(raked.select(*cols, F.least(F.lit(1.0), F.col("weight") / F.col("mass")).alias("mix_prob")), "mix_probs")
+    common.forget(cells)
     if probs.count() <= BROADCAST_CELLS:
         probs = F.broadcast(probs)
     out = rows.join(probs, cols, "left").withColumn("mix_prob", F.coalesce("mix_prob", F.lit(1.0)))
@@ -104,7 +129,9 @@ def mixing_report(documents: DataFrame) -> DataFrame:
 
 def mix(documents: DataFrame) -> DataFrame:
     """The sampled documents, columns as they were."""
-    return mixed(documents).where("mix_kept").select(*documents.columns)
+    clash = {n: f"input_{n}" for n in documents.columns if n.lower().startswith("mix_")}
+    out = mixed(documents.withColumnsRenamed(clash)).where("mix_kept")
+    return out.select(*(F.col(clash.get(n, n)).alias(n) for n in documents.columns))
 
 
 def oracle() -> str:
@@ -115,17 +142,16 @@ def oracle() -> str:
       (cast(('0x' || substr(md5('mix:' || coalesce(cast(doc_id as varchar), '')), 1, 8)) as bigint) + 0.5) / 4294967296.0::double u from d0),
     cells as (select source, lang, topic, cast(sum(n_tokens) as double) mass from d group by all having sum(n_tokens) > 0)"""]
     for d in DIMS:
-        ctes.append(f"m_{d} as (select {d}, sum(mass) m from cells group by 1)")
-        ctes.append(f"g_{d} as (select {d}, pow(m, {FLATTEN}) / (select sum(pow(m, {FLATTEN})) from m_{d}) * (select sum(m) from m_{d}) goal from m_{d})")
+        ctes.append(f"m_{d} as (select {d}, sum(mass) m, pow(sum(mass), {FLATTEN}) s from cells group by 1)")
+        ctes.append(f"o_{d} as (select *, ({KEEP} * sum(m) over () - coalesce(sum(m) over o, 0)) / (sum(s) over () - coalesce(sum(s) over o, 0)) scale, row_number() over (order by s / m desc, {d}) pos"
+                    f" from m_{d} window o as (order by s / m desc, {d} rows between unbounded preceding and 1 preceding))")
+        ctes.append(f"g_{d} as (select {d}, least(m, coalesce((select arg_min(scale, pos) from o_{d} where scale * s <= m and scale >= 0) * s, m)) goal from o_{d})")
     last = "cells0"
     ctes.append("cells0 as (select *, mass weight from cells)")
-    for s in range(SWEEPS):
+    for n in range(SWEEPS):
         for d in DIMS:
-            new = f"c_{s}_{d}"
-            ctes.append(f"{new} as materialized (select c.source, c.lang, c.topic, c.mass, c.weight * g.goal / sum(c.weight) over (partition by c.{d}) weight from {last} c join g_{d} g on c.{d} = g.{d})")
+            new = f"c_{n}_{d}"
+            ctes.append(f"{new} as materialized (select c.source, c.lang, c.topic, c.mass, least(c.mass, c.weight * g.goal / sum(c.weight) over (partition by c.{d})) weight from {last} c join g_{d} g on c.{d} = g.{d})")
             last = new
-    ctes.append(f"f as (select *, weight / mass factor from {last})")
-    ctes.append(f"r as (select *, ({KEEP} * sum(mass) over () - coalesce(sum(mass) over o, 0)) / (sum(weight) over () - coalesce(sum(weight) over o, 0)) c, row_number() over (order by factor desc, source, lang, topic) pos from f window o as (order by factor desc, source, lang, topic rows between unbounded preceding and 1 preceding))")
-    ctes.append("k as (select arg_min(c, pos) constant from r where c * factor <= 1 and c > 0)")
-    ctes.append("p as (select source, lang, topic, coalesce(least(1.0, factor * constant), 1.0) prob from f, k)")
+    ctes.append(f"p as (select source, lang, topic, least(1.0, weight / mass) prob from {last})")
     return "with " + ",\n".join(ctes) + "\nselect doc_id, topic, n_tokens, round(coalesce(prob, 1.0), 6) prob, u < coalesce(prob, 1.0) kept from d left join p using (source, lang, topic)"

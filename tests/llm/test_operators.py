@@ -309,11 +309,52 @@ def test_imatch_null_ids_in_fine_buckets(spark):
 def test_mixing(docs, empty):
     rows = mixing.mixing_report(docs).collect()
     assert len(rows) == len(TEXTS) and all(0 <= r["prob"] <= 1 for r in rows)
-    raked = mixing.rake(mixing.with_cells(docs).groupBy("mix_source", "mix_lang", "mix_topic").agg({"mix_tokens": "sum"}).withColumnRenamed("sum(mix_tokens)", "mass"))
-    mass, weight = (sum(r[c] for r in raked.collect()) for c in ("mass", "weight"))
-    assert weight == pytest.approx(mass, rel=0.05)
     assert mixing.mix(docs).columns == docs.columns
     assert mixing.mixing_report(empty).count() == 0
+    clash = docs.selectExpr("*", "1 as mix_prob", "'a' as MIX_topic", "2 as mix_source")
+    kept = mixing.mix(clash).collect()
+    assert {(r["mix_prob"], r["MIX_topic"], r["mix_source"]) for r in kept} == {(1, "a", 2)}
+    assert {r["doc_id"] for r in kept} == {r["doc_id"] for r in mixing.mix(docs).collect()}
+
+
+def waterfill(mass, share, room):
+    """Goals of one dimension by bisection on the scale."""
+    lo, hi = 0.0, 1e12
+    for _ in range(400):
+        mid = (lo + hi) / 2
+        lo, hi = (mid, hi) if sum(min(mass[v], mid * share[v]) for v in mass) < room else (lo, mid)
+    return {v: min(mass[v], hi * share[v]) for v in mass}
+
+
+def test_raking_meets_what_the_corpus_holds(spark):
+    import random
+
+    rng = random.Random(5)
+    cells = {(s, g, t): float(rng.randint(1, 400) ** 2) for s in "abc" for g in ("en", "fr", "") for t in ("prose", "brief") if rng.random() < 0.95}
+    cells[("a", "en", "prose")] = 3e6  # a hot cell, so that others stop at their mass
+    df = spark.createDataFrame([(*k, int(v)) for k, v in cells.items()], "mix_source string, mix_lang string, mix_topic string, mass long")
+    raked = mixing.rake(df)
+    got = {tuple(r)[:3]: r["weight"] for r in raked.collect()}
+    whole, weight = sum(cells.values()), dict(cells)
+    want = []
+    for d in range(3):
+        mass = Counter()
+        for k, v in cells.items():
+            mass[k[d]] += v
+        want.append(waterfill(mass, {v: m**mixing.FLATTEN for v, m in mass.items()}, mixing.KEEP * whole))
+    for _ in range(mixing.SWEEPS):
+        for d in range(3):
+            have = Counter()
+            for k, v in weight.items():
+                have[k[d]] += v
+            weight = {k: min(cells[k], v * want[d][k[d]] / have[k[d]]) for k, v in weight.items()}
+    assert any(weight[k] == cells[k] for k in cells) and set(got) == set(weight)
+    assert all(got[k] == pytest.approx(weight[k], rel=1e-9) for k in weight)
+    for r in mixing.balance(df, raked).collect():
+        assert r["reached"] == pytest.approx(r["goal"], abs=0.01)
+    asked = spark.createDataFrame([(d, v, x) for d, vs in (("source", {"a": 0.5, "b": 0.3, "c": 0.2}), ("lang", {"en": 0.8, "fr": 0.1, "": 0.1}), ("topic", {"prose": 0.9, "brief": 0.1})) for v, x in vs.items()], "dim string, value string, share double")
+    outside = {(r["dim"], r["value"]): r for r in mixing.balance(df, mixing.rake(df, asked, 0.05), asked, 0.05).collect()}
+    assert all(r["reached"] == pytest.approx(r["target"], abs=0.01) for r in outside.values())
 
 
 def test_toxicity(spark):
