@@ -104,7 +104,52 @@ def test_simhash(docs, empty):
     for i in range(len(fp)):
         assert int(got[i]["fingerprint"], 16) == fp[i] and got[i]["component_id"] == root[i]
     assert simhash.near_duplicate_report(empty).count() == 0
-    assert sorted(r["doc_id"] for r in simhash.keep_one(docs).collect()) == sorted(set(root))
+
+
+def shingles5(t):
+    w = re.findall(r"[^\x20\x09-\x0D]+", re.sub("[A-Z]", lambda m: m[0].lower(), t or ""))
+    return {" ".join(w[i : i + 5]) for i in range(max(1, len(w) - 4))} if w else set()
+
+
+@pytest.mark.parametrize("crowd", [64, 2])
+def test_similar_texts(spark, crowd, monkeypatch):
+    import random
+
+    monkeypatch.setattr(simhash, "CROWD", crowd)
+    rng = random.Random(3)
+    word = lambda: "".join(rng.choices("abcdefghijklmnop", k=6))
+    texts = [None, "", " \n", "one two", "ONE  two", "one two three four five six"]
+    for _ in range(40):
+        base = [word() for _ in range(rng.randint(60, 300))]
+        texts.append(" ".join(base))
+        for changed in (1, 2, 3):
+            copy = list(base)
+            for at in rng.sample(range(len(copy)), changed * len(copy) // 150):
+                copy[at] = word()
+            texts.append(" ".join(copy))
+    texts.append(texts[-1] + " " + " ".join(word() for _ in range(400)))
+    found = [simhash.text_sketch(t or "") for t in texts]
+    root = list(range(len(texts)))
+    sets = [shingles5(t) for t in texts]
+    assert [n for n, _ in found] == [len(x) for x in sets]
+    near = caught = 0
+    for i in range(len(texts)):
+        for j in range(i):
+            (n, x), (m, y) = found[i], found[j]
+            quarters = [(int(x[0] ^ y[0]) >> 16 * q & 0xFFFF).bit_count() for q in range(4)]
+            link = min(quarters) <= 2 and 5 * min(n, m) >= 4 * max(n, m) and sum(int(a ^ b).bit_count() for a, b in zip(x, y)) <= simhash.NEAR_BITS
+            if link:
+                root = [min(root[i], root[j]) if r in (root[i], root[j]) else r for r in root]
+            both = len(sets[i] | sets[j])
+            if both and len(sets[i] & sets[j]) >= 0.8 * both:
+                near, caught = near + 1, caught + link
+            if both and len(sets[i] & sets[j]) < 0.6 * both:
+                assert not link
+    assert near > 60 and caught >= 0.9 * near
+    df = spark.createDataFrame(list(enumerate(texts)), "doc_id long, text string")
+    assert sorted(r["doc_id"] for r in simhash.keep_one(df).collect()) == sorted(set(root))
+    if crowd > 2:
+        assert simhash.keep_one(df.limit(0)).count() == 0
 
 
 def test_one_id_with_different_texts(spark):
