@@ -2,6 +2,10 @@
 
 Each stage takes (spark, docs, sf_dir) and returns a DataFrame; ``run`` writes each result as Parquet
 and hands it on. All stages but the last return the columns of documents.
+
+Null and empty texts: not toxic, near duplicates of one another (the least doc_id stays), not contaminated,
+without tokens. Rows without a doc_id pass the near-duplicate stage. Rows that share a doc_id are judged
+each by its own text. Extra columns are carried along. An empty table gives no rows.
 """
 
 from __future__ import annotations
@@ -17,7 +21,7 @@ def remove_toxic(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame
 
 
 def remove_near_duplicates(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    """Keeps the document of least id of each group of near duplicates."""
+    """Keeps the document of least id of each group of texts whose five-word shingles are alike from about 0.8."""
     return simhash.keep_one(docs)
 
 
@@ -44,7 +48,7 @@ STAGES = [
     ("token_ids", write_token_ids),
 ]
 
-#: The string kernel, XXH64 and the tokenizer are beyond SQL; tests compare each stage with brute force.
+#: The string kernel, XXH64 and the tokenizer are beyond SQL; tests compare the operators that the stages call.
 ORACLE_SQL = None
 
 
