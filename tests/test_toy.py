@@ -8,6 +8,7 @@ from pyspark.sql import functions as F
 from graphkw.model import check_graph, queries_from
 from graphkw.operators import blocks, growth, halo, overlap, relax, threshold
 from graphkw.operators.search import KeywordSearch
+from graphkw.operators.wide import wide_search
 from graphkw.plans.planner import choose
 from graphkw.sources.graphs import TOY_EDGES, TOY_KEYWORDS, toy_graph
 
@@ -105,6 +106,17 @@ def test_distinct_trees(toy):
     assert trees.select("tree_key").distinct().count() == trees.count()
 
 
+def test_central_search_beyond_one_worker(toy):
+    g, _, q = toy
+    wide = lambda **more: overlap.central_search(g, q, max_rows=5, **more)
+    assert got(wide()) == TREE
+    assert got(wide(score="paths")) == PATHS
+    one = overlap.central_search(g, q, distinct="tree")
+    key = lambda df: sorted((r["qid"], r["rank"], r["root"], r["score"], r["depth"], r["tree_key"]) for r in df.collect())
+    assert key(wide(distinct="tree")) == key(one)
+    assert wide_search(g, queries_from(g.nodes.sparkSession, ["unknown red"]), 5, n=3).isEmpty()
+
+
 def test_halos(toy):
     g, cores, _ = toy
     h = halo.build_halo(g, cores, 700_000)
