@@ -9,7 +9,7 @@ from graphkw.functions.keys import hex_number
 from graphkw.model import AnnotatedGraph
 from graphkw.operators.halo import build_halo
 from graphkw.operators.overlap import overlap_search
-from graphkw.operators.relax import dealt_distances, keyword_distances, packed_paths_topk, paths_topk
+from graphkw.operators.relax import array_paths_topk, keyword_distances, packed_paths_topk, paths_topk
 from graphkw.plans.scratch import settle
 
 
@@ -51,9 +51,9 @@ def longest_path(answers: DataFrame, k: int, longest_of: str = "kth") -> DataFra
 def sample_longest(graph: AnnotatedGraph, queries: DataFrame, k: int, longest_of: str = "kth", score: str = "paths", engine: str = "packed", max_rows: int = 5_000_000) -> DataFrame:
     """samples(qid, longest) of queries evaluated over a whole graph or portion.
 
-    For ``paths`` every distinct keyword is relaxed once, whatever the number of queries (dealt to tasks while the
-    graph is small enough to be broadcast); engine packed then adds distances up in groups of nodes, engine
-    relational does all by joins. ``tree`` answers come from the whole graph as
+    For ``paths`` every distinct keyword is relaxed once, whatever the number of queries: by engine packed in
+    arrays while the graph is small enough to be broadcast (``array_paths_topk``), else by joins; packed then adds
+    distances up in groups of nodes, engine relational does all by joins. ``tree`` answers come from the whole graph as
     one block, which is refused beyond ``max_rows`` nodes and edges: evaluate on a ``portion`` then.
     """
     if score == "tree":
@@ -63,10 +63,10 @@ def sample_longest(graph: AnnotatedGraph, queries: DataFrame, k: int, longest_of
         one = build_halo(graph, graph.nodes.select("node", F.lit(0).alias("bid")), 0, None, persist=False)
         answers = overlap_search(one, queries, k, score)
     else:
-        distances = dealt_distances(graph, queries.select("kw")) if engine == "packed" else None
-        if distances is None:
+        answers = array_paths_topk(graph, queries, k) if engine == "packed" else None
+        if answers is None:
             distances = keyword_distances(graph.arcs, graph.keywords, queries.select("kw"))
-        answers = (packed_paths_topk if engine == "packed" else paths_topk)(settle(distances, "distances"), queries, k)
+            answers = (packed_paths_topk if engine == "packed" else paths_topk)(settle(distances, "distances"), queries, k)
     return longest_path(answers, k, longest_of)
 
 

@@ -5,7 +5,7 @@ import itertools
 import pytest
 from pyspark.sql import functions as F
 
-from graphkw.model import check_graph, queries_from
+from graphkw.model import AnnotatedGraph, check_graph, queries_from
 from graphkw.operators import blocks, growth, halo, overlap, relax, threshold
 from graphkw.operators.search import KeywordSearch
 from graphkw.operators.wide import wide_search
@@ -164,6 +164,19 @@ def test_packed_samples_agree_with_joins(toy):
         threshold.sample_longest(g, q, 5, score="tree", max_rows=3)
 
 
+def test_array_samples_agree_with_joins(toy):
+    g, _, q = toy
+    want = {i: [s for s, _ in rows] for i, rows in PATHS.items()}
+    for group in (3, 4096):
+        rows = relax.array_paths_topk(g, q, 5, nodes_per_group=group).orderBy("qid", "rank").collect()
+        assert {i: [r["score"] // 100_000 for r in rows if r["qid"] == i] for i in want} == want and {r["qid"] for r in rows} == set(want)
+    one = AnnotatedGraph(g.nodes, g.edges, g.keywords, True)
+    joined = relax.paths_topk(relax.keyword_distances(one.arcs, one.keywords, q), q, 5)
+    keep = lambda df: sorted((r["qid"], r["rank"], r["score"], r["depth"]) for r in df.collect())
+    assert keep(relax.array_paths_topk(one, q, 5)) == keep(joined)
+    assert relax.array_paths_topk(g, q, 5, max_rows=3) is None
+
+
 def test_threshold_feeds_the_blocks_that_are_searched(toy):
     g, cores, q = toy
     s = KeywordSearch(g, max_replication=4.0).blocks(3).thresholds((1, 2, 3), k=2, s=40)
