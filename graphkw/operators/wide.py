@@ -10,9 +10,9 @@ from __future__ import annotations
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from graphkw.model import AnnotatedGraph, full_masks, match_slots
+from graphkw.model import AnnotatedGraph, match_slots
 from graphkw.operators.blocks import range_blocks
-from graphkw.operators.growth import growth_search
+from graphkw.operators.growth import answerable, growth_search
 from graphkw.operators.halo import TooMuchOverlap, build_halo
 from graphkw.operators.overlap import block_answers, disjoint_search, kth_scores
 from graphkw.operators.rank import merge_topk
@@ -24,12 +24,6 @@ BLOCK_ROWS = 250_000
 MOST_COPIES = 8.0
 
 
-def answerable(graph: AnnotatedGraph, queries: DataFrame) -> list[int]:
-    """The queries of whose keywords each is in the graph; the others have no answer."""
-    found = match_slots(graph.keywords, queries).select("qid", "slot").distinct().groupBy("qid").agg(F.count(F.lit(1)).alias("n"))
-    return [r["qid"] for r in full_masks(queries).join(found, "qid").where("n = m").collect()]
-
-
 def wide_search(graph: AnnotatedGraph, queries: DataFrame, k: int = 5, score: str = "tree", distinct: str = "root", n: int = 64) -> DataFrame:
     """The exact top k as ``central_search`` gives them, from n blocks: qid, rank, root, score, depth, matches, tree.
 
@@ -37,7 +31,7 @@ def wide_search(graph: AnnotatedGraph, queries: DataFrame, k: int = 5, score: st
     without trees; it cannot tell distinct trees apart, so ``TooMuchOverlap`` is raised for these.
     """
     cores = settle(range_blocks(graph, n), "cores")
-    asked, out = answerable(graph, queries), None
+    asked, out = answerable(match_slots(graph.keywords, queries), queries), None
     some = queries.where(F.col("qid").isin(asked))
     bounds = kth_scores(disjoint_search(graph, cores, some, k, score, distinct), k) if asked else {}
     total, mean = graph.edges.agg(F.sum("w"), F.avg("w")).first()

@@ -78,6 +78,18 @@ def test_growth_needs_a_round_per_border(toy):
     assert 2 not in got(growth.growth_search(g, cores, q, max_rounds=0)[0])
 
 
+def test_growth_closes_no_more_than_its_first_bounds_allow(toy):
+    g, cores, _ = toy
+    q = queries_from(g.nodes.sparkSession, ["green", "red blue"])
+    exact = {0: TREE[3][:2], 1: TREE[0][:2]}
+    free = growth.growth_search(g, cores, q, 2, bound=False)[1].collect()[0]
+    for engine in ("kernel", "relational"):
+        answers, rounds = growth.growth_search(g, cores, q, 2, engine=engine)
+        first = rounds.orderBy("round").collect()[0]
+        assert got(answers) == exact
+        assert first["new_full"] + first["partials"] < free["new_full"] + free["partials"]
+
+
 def test_overlap_errs_to_one_side_and_adapts(toy):
     g, cores, q = toy
     at4 = overlap.overlap_search(halo.build_halo(g, cores, 400_000), q)
@@ -93,6 +105,14 @@ def test_overlap_errs_to_one_side_and_adapts(toy):
     assert {0, 1, 3} <= sure and all(got(answers)[i] == TREE[i] for i in sure)
 
 
+def test_bounded_overlap_equals_the_whole_reach(toy):
+    g, cores, q = toy
+    whole = got(overlap.overlap_search(halo.build_halo(g, cores, 700_000), q))
+    bounds = overlap.kth_scores(overlap.disjoint_search(g, cores, q), 5)
+    assert 3 in bounds and 2 not in bounds
+    assert got(overlap.bounded_overlap(g, cores, q, 700_000, 5, bounds)) == whole
+
+
 def test_disjoint_blocks_miss_crossing_answers(toy):
     g, cores, q = toy
     d = got(overlap.disjoint_search(g, cores, q))
