@@ -9,7 +9,7 @@ from graphkw.functions.keys import hex_number
 from graphkw.model import AnnotatedGraph
 from graphkw.operators.halo import build_halo
 from graphkw.operators.overlap import overlap_search
-from graphkw.operators.relax import array_paths_topk, keyword_distances, packed_paths_topk, paths_topk
+from graphkw.operators.relax import Numbered, array_paths_topk, keyword_distances, packed_paths_topk, paths_topk
 from graphkw.plans.scratch import settle
 
 
@@ -48,7 +48,7 @@ def longest_path(answers: DataFrame, k: int, longest_of: str = "kth") -> DataFra
     return answers.where(F.col("rank") <= k).groupBy("qid").agg(F.max("depth").alias("longest"), F.max("rank").alias("n")).where(F.col("n") == k).drop("n")
 
 
-def sample_longest(graph: AnnotatedGraph, queries: DataFrame, k: int, longest_of: str = "kth", score: str = "paths", engine: str = "packed", max_rows: int = 5_000_000) -> DataFrame:
+def sample_longest(graph: AnnotatedGraph, queries: DataFrame, k: int, longest_of: str = "kth", score: str = "paths", engine: str = "packed", max_rows: int = 5_000_000, numbered: Numbered | None = None) -> DataFrame:
     """samples(qid, longest) of queries evaluated over a whole graph or portion.
 
     For ``paths`` every distinct keyword is relaxed once, whatever the number of queries: by engine packed in
@@ -63,14 +63,14 @@ def sample_longest(graph: AnnotatedGraph, queries: DataFrame, k: int, longest_of
         one = build_halo(graph, graph.nodes.select("node", F.lit(0).alias("bid")), 0, None, persist=False)
         answers = overlap_search(one, queries, k, score)
     else:
-        answers = array_paths_topk(graph, queries, k) if engine == "packed" else None
+        answers = array_paths_topk(graph, queries, k, numbered=numbered) if engine == "packed" else None
         if answers is None:
             distances = keyword_distances(graph.arcs, graph.keywords, queries.select("kw"))
             answers = (packed_paths_topk if engine == "packed" else paths_topk)(settle(distances, "distances"), queries, k)
     return longest_path(answers, k, longest_of)
 
 
-def sample_sizes(graph: AnnotatedGraph, sizes: tuple[int, ...], k: int, s: int = 1000, first_qid: int = 0, longest_of: str = "kth", seed: int = 42) -> DataFrame:
+def sample_sizes(graph: AnnotatedGraph, sizes: tuple[int, ...], k: int, s: int = 1000, first_qid: int = 0, longest_of: str = "kth", seed: int = 42, numbered: Numbered | None = None) -> DataFrame:
     """samples(m, qid, longest) for several query sizes: one relaxation for the keywords of all of them.
 
     Query qid of size m is kept apart as m * 2**32 + qid while it is evaluated.
@@ -79,7 +79,7 @@ def sample_sizes(graph: AnnotatedGraph, sizes: tuple[int, ...], k: int, s: int =
     for m in sizes:
         q = sample_queries(graph, m, s, seed, first_qid=first_qid).select((F.col("qid") + F.lit(m << 32)).alias("qid"), "slot", "kw")
         out = q if out is None else out.unionByName(q)
-    got = sample_longest(graph, settle(out, "sampled"), k, longest_of)
+    got = sample_longest(graph, settle(out, "sampled"), k, longest_of, numbered=numbered)
     return got.select(F.shiftright("qid", 32).cast("int").alias("m"), F.col("qid").bitwiseAND((1 << 32) - 1).alias("qid"), "longest")
 
 

@@ -1,6 +1,7 @@
 """The hand-checked graph: expected answers worked by brute force over all edge subsets."""
 
 import itertools
+import random
 
 import pytest
 from pyspark.sql import functions as F
@@ -137,6 +138,18 @@ def test_central_search_beyond_one_worker(toy):
     assert wide_search(g, queries_from(g.nodes.sparkSession, ["unknown red"]), 5, n=3).isEmpty()
 
 
+def test_array_halos_agree_with_joins(toy):
+    g, cores, _ = toy
+    numbered = relax.number_graph(g)
+    rows = lambda df: sorted(map(tuple, df.collect()))
+    for tau in (0, 400_000, 700_000):
+        joined, arrays = halo.build_halo(g, cores, tau), halo.build_halo(g, cores, tau, numbered=numbered)
+        assert rows(arrays.nodes) == rows(joined.nodes) and rows(arrays.edges) == rows(joined.edges)
+    with pytest.raises(halo.TooMuchOverlap):
+        halo.build_halo(g, cores, 700_000, 1.5, numbered=numbered)
+    assert relax.number_graph(g, max_rows=3) is None
+
+
 def test_halos(toy):
     g, cores, _ = toy
     h = halo.build_halo(g, cores, 700_000)
@@ -197,6 +210,38 @@ def test_array_samples_agree_with_joins(toy):
     assert relax.array_paths_topk(g, q, 5, max_rows=3) is None
 
 
+def scattered(spark, n=240):
+    """A ring with chords, six keywords of which the last two are rare, and one node that has no edge."""
+    draw = random.Random(5)
+    name = lambda i: f"n{i:03d}"
+    pairs = {(i, (i + 1) % n) for i in range(n)} | {tuple(draw.sample(range(n), 2)) for _ in range(n // 6)}
+    edges = {(min(name(a), name(b)), max(name(a), name(b))): draw.randint(1, 1000) for a, b in pairs}
+    kws = [(name(i), draw.choice("pqrs")) for i in range(n) if draw.random() < 0.3] + [(name(3), "t"), (name(n // 2), "u"), ("alone", "p"), ("alone", "q")]
+    nodes = spark.createDataFrame([(name(i), "x", i) for i in range(n)] + [("alone", "x", n)], "node string, kind string, ord long")
+    return AnnotatedGraph(nodes, spark.createDataFrame([(a, b, w) for (a, b), w in edges.items()], "a string, b string, w long"), spark.createDataFrame(kws, "node string, kw string"))
+
+
+@pytest.mark.parametrize("score", ["tree", "paths"])
+def test_search_deals_only_what_answers_can_hold(spark, score):
+    g = scattered(spark)
+    q = queries_from(spark, {0: "p", 1: "p q", 2: "q r s", 3: "t u", 4: "p t", 5: "p none"})
+    rows = lambda df: sorted(map(tuple, df.collect()))
+    tells = []
+    for reach in ({1: 300, 2: 900, 3: 900}, {1: 100, 2: 2500, 3: 2500})[score == "paths" :]:
+        found = {}
+        for most in (0, 10_000):  # by joins over whole blocks, and by arrays
+            s = KeywordSearch(g, max_replication=100.0, max_edges=most).blocks(12)
+            s.k, s.reach = 4, reach
+            found[most] = rows(s.search(q, score=score))
+        assert found[0] == found[10_000]
+        near, bounds = s.candidates(q, 4, "root")
+        tells.append(set(bounds))
+        assert all(bounds[r[0]] >= r[3] for r in found[0] if r[0] in bounds)
+        part = halo.part_of_halo(g, s.halo, reach[2], near.where("qid = 1"), bounds[1])
+        assert 0 < part.nodes.count() < s.halo.nodes.count() // 4 and part.edges.count() < s.halo.edges.count() // 4
+    assert {0, 1} <= tells[0] and 5 not in tells[-1] and (score == "paths" or tells[0] < tells[1])  # some have no bound
+
+
 def test_threshold_feeds_the_blocks_that_are_searched(toy):
     g, cores, q = toy
     s = KeywordSearch(g, max_replication=4.0).blocks(3).thresholds((1, 2, 3), k=2, s=40)
