@@ -7,9 +7,10 @@ from pyspark.sql import functions as F
 
 from graphkw.functions.keys import hex_number
 from graphkw.model import AnnotatedGraph
+from graphkw.operators.dense import MOST_SHIPPED, Shipped, dense_topk, ship_graph
 from graphkw.operators.halo import build_halo
 from graphkw.operators.overlap import overlap_search
-from graphkw.operators.relax import Numbered, array_paths_topk, keyword_distances, packed_paths_topk, paths_topk
+from graphkw.operators.relax import MOST_EDGES, Numbered, array_paths_topk, keyword_distances, number_graph, packed_paths_topk, paths_topk
 from graphkw.plans.scratch import settle
 
 
@@ -48,12 +49,23 @@ def longest_path(answers: DataFrame, k: int, longest_of: str = "kth") -> DataFra
     return answers.where(F.col("rank") <= k).groupBy("qid").agg(F.max("depth").alias("longest"), F.max("rank").alias("n")).where(F.col("n") == k).drop("n")
 
 
-def sample_longest(graph: AnnotatedGraph, queries: DataFrame, k: int, longest_of: str = "kth", score: str = "paths", engine: str = "packed", max_rows: int = 5_000_000, numbered: Numbered | None = None) -> DataFrame:
+def as_numbers(graph: AnnotatedGraph, most: int = MOST_EDGES, most_shipped: int = MOST_SHIPPED) -> Numbered | Shipped | None:
+    """The graph as samples are evaluated on it: whole in every task, in blocks, or None for joins."""
+    return number_graph(graph, most) or ship_graph(graph, most_shipped)
+
+
+def joined_topk(graph: AnnotatedGraph, queries: DataFrame, k: int, engine: str = "packed") -> DataFrame:
+    """``paths_topk`` of distances that are relaxed by joins."""
+    distances = keyword_distances(graph.arcs, graph.keywords, queries.select("kw"))
+    return (packed_paths_topk if engine == "packed" else paths_topk)(settle(distances, "distances"), queries, k)
+
+
+def sample_longest(graph: AnnotatedGraph, queries: DataFrame, k: int, longest_of: str = "kth", score: str = "paths", engine: str = "packed", max_rows: int = 5_000_000, numbered: Numbered | Shipped | None = None) -> DataFrame:
     """samples(qid, longest) of queries evaluated over a whole graph or portion.
 
     For ``paths`` every distinct keyword is relaxed once, whatever the number of queries: by engine packed in
-    arrays while the graph is small enough to be broadcast (``array_paths_topk``), else by joins; packed then adds
-    distances up in groups of nodes, engine relational does all by joins. ``tree`` answers come from the whole graph as
+    arrays while the graph is small enough to be broadcast (``array_paths_topk``; larger, in blocks, ``dense_topk``), else
+    by joins; packed then adds distances up in groups of nodes, engine relational does all by joins. ``tree`` answers come from the whole graph as
     one block, which is refused beyond ``max_rows`` nodes and edges: evaluate on a ``portion`` then.
     """
     if score == "tree":
@@ -63,14 +75,20 @@ def sample_longest(graph: AnnotatedGraph, queries: DataFrame, k: int, longest_of
         one = build_halo(graph, graph.nodes.select("node", F.lit(0).alias("bid")), 0, None, persist=False)
         answers = overlap_search(one, queries, k, score)
     else:
-        answers = array_paths_topk(graph, queries, k, numbered=numbered) if engine == "packed" else None
-        if answers is None:
-            distances = keyword_distances(graph.arcs, graph.keywords, queries.select("kw"))
-            answers = (packed_paths_topk if engine == "packed" else paths_topk)(settle(distances, "distances"), queries, k)
+        numbered = numbered or as_numbers(graph) if engine == "packed" else None
+        if isinstance(numbered, Shipped):
+            answers, rest = dense_topk(graph, numbered, queries, k)
+            if rest or answers is None:  # rare keywords
+                others = joined_topk(graph, queries.where(F.col("qid").isin(rest)), k, engine).select("qid", "rank", "score", "depth")
+                answers = others if answers is None else answers.unionByName(others)
+        elif numbered is not None:
+            answers = array_paths_topk(graph, queries, k, numbered=numbered)
+        else:
+            answers = joined_topk(graph, queries, k, engine)
     return longest_path(answers, k, longest_of)
 
 
-def sample_sizes(graph: AnnotatedGraph, sizes: tuple[int, ...], k: int, s: int = 1000, first_qid: int = 0, longest_of: str = "kth", seed: int = 42, numbered: Numbered | None = None) -> DataFrame:
+def sample_sizes(graph: AnnotatedGraph, sizes: tuple[int, ...], k: int, s: int = 1000, first_qid: int = 0, longest_of: str = "kth", seed: int = 42, numbered: Numbered | Shipped | None = None) -> DataFrame:
     """samples(m, qid, longest) for several query sizes: one relaxation for the keywords of all of them.
 
     Query qid of size m is kept apart as m * 2**32 + qid while it is evaluated.

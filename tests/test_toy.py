@@ -7,7 +7,7 @@ import pytest
 from pyspark.sql import functions as F
 
 from graphkw.model import AnnotatedGraph, check_graph, queries_from
-from graphkw.operators import blocks, growth, halo, overlap, relax, threshold
+from graphkw.operators import blocks, dense, growth, halo, overlap, relax, threshold
 from graphkw.operators.search import KeywordSearch
 from graphkw.operators.wide import wide_search
 from graphkw.plans.planner import choose
@@ -255,3 +255,21 @@ def test_threshold_feeds_the_blocks_that_are_searched(toy):
     tight = KeywordSearch(g, max_replication=1.01).blocks(3).thresholds((2, 3), k=2, s=40)
     refused = got(tight.search(q, k=2))
     assert tight.decision.method == "growth" and refused == {k: v for k, v in exact.items()}
+
+
+def test_samples_in_blocks_agree_with_joins(toy, spark):
+    g, _, q = toy
+    keep = lambda df: sorted((r["qid"], r["rank"], r["score"], r["depth"]) for r in df.collect())
+    ring = scattered(spark)
+    asked = queries_from(spark, {0: "p", 1: "p q", 2: "q r s", 3: "t u", 4: "p q r s", 5: "p none"})
+    for graph, ask, k in ((g, q, 2), (ring, asked, 4)):
+        want = keep(relax.paths_topk(relax.keyword_distances(graph.arcs, graph.keywords, ask), ask, k))
+        for block, first in ((5, 1), (40, 2), (1000, 12)):
+            shipped = dense.ship_graph(graph, span=16)
+            found, rest = dense.dense_topk(graph, shipped, ask, k, block, first)
+            got = [] if found is None else keep(found)
+            assert got == [r for r in want if r[0] not in rest]
+            assert block < 1000 or not [r for r in want if r[0] in rest and r[1] == k]
+    whole = threshold.sample_longest(ring, asked, 4)
+    assert sorted(map(tuple, whole.collect())) == sorted(map(tuple, threshold.sample_longest(ring, asked, 4, numbered=dense.ship_graph(ring)).collect()))
+    assert dense.ship_graph(g, max_rows=3) is None
